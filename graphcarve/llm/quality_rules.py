@@ -143,10 +143,13 @@ def judge(docs: DataFrame, key: str = "doc_id", text: str = "text", rules: tuple
 
 
 def keep(docs: DataFrame, text: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """The rows that pass, with their own columns."""
-    own = docs.columns
-    packed = docs.select(F.struct(*[docs[c] for c in own]).alias("_row"), docs[text].alias("_text"))
-    return counts(packed, "_text").where(~base_failed() & compiled(rules)).select("_row.*")
+    """The rows that pass, with their own columns.
+
+    A filter would be pushed below the stacked projections and repeat their expressions; a column that isn't deterministic holds it above them.
+    """
+    packed = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_row"), docs[text].alias("_text"))
+    judged = counts(packed, "_text").withColumn("_above", F.monotonically_increasing_id())
+    return judged.where(~base_failed() & compiled(rules) & (F.col("_above") >= 0)).select("_row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
