@@ -1,6 +1,6 @@
 """Byte-level BPE encoding and decoding by DuckDB queries inside each partition.
 
-Texts are cut into pieces; the distinct new pieces of a batch become token-position rows. A recursive query joins neighbouring tokens with the merge table and contracts
+Texts are cut into pieces; a recursive query unnests the tokens of each distinct new piece of a batch to token-position rows, joins neighbours with the merge table and contracts
 each piece's leftmost pair of least rank until no pair is left. Decoding is ordered aggregation of the tokens' bytes, by piece and then by document.
 The merge table comes from the vocabulary's ranks: each token with each cut into two tokens. The vocabulary is read on the driver and broadcast (its size is
 fixed, some 50,000 tokens), so workers need no file.
@@ -16,6 +16,7 @@ from __future__ import annotations
 import base64
 import hashlib
 from itertools import chain
+from typing import NamedTuple
 
 import duckdb
 import numpy as np
@@ -26,24 +27,25 @@ from pyspark.sql import functions as F
 
 from graphcarve.llm.common import batch_of, documents, map_batches, tune
 
-YOUNG, OLD = 100_000, 300_000
+YOUNG, OLD = 200_000, 300_000
+#: Characters of the texts that are encoded together.
+GROUP_CHARS = 4_000_000
 #: Rows of recursion state of one query; a piece that would need more alone takes the keyed form.
 STATE_ROWS = 2_000_000
 
 CONTRACT = """
-WITH RECURSIVE s(piece, pos, tok, step) AS (
-  SELECT piece, pos, tok, 0 FROM start
+WITH RECURSIVE s(piece, toks) AS (
+  SELECT piece, toks FROM start
   UNION ALL
-  SELECT piece, pos, CASE WHEN pos = best % 4294967296 THEN merged ELSE tok END, step + 1
-  FROM (SELECT piece, pos, tok, step, merged, before, min(merged::BIGINT * 4294967296 + pos) OVER (PARTITION BY piece) AS best
-        FROM (SELECT piece, pos, tok, step, lead(tok) OVER w AS following, lag(pos) OVER w AS before FROM s WINDOW w AS (PARTITION BY piece ORDER BY pos)) AS pairs
-        LEFT JOIN merges ON head = tok AND tail = following)
-  WHERE best IS NOT NULL AND before IS DISTINCT FROM best % 4294967296)
-SELECT s.piece, s.tok FROM s JOIN (SELECT piece, max(step) AS step FROM s GROUP BY piece) AS settled USING (piece, step) ORDER BY s.piece, s.pos
+  SELECT s.piece, list_concat(list_append(toks[:best % 4294967296 - 1], CAST(best // 4294967296 AS INTEGER)), toks[best % 4294967296 + 2:])
+  FROM s JOIN (SELECT piece, min(merged::BIGINT * 4294967296 + pos) AS best
+               FROM (SELECT piece, unnest(range(1, len(toks))) AS pos, unnest(toks[:-2]) AS tok, unnest(toks[2:]) AS following FROM s) AS pairs
+               JOIN merges ON head = tok AND tail = following GROUP BY piece) AS least ON least.piece = s.piece)
+SELECT piece, arg_min(toks, len(toks)) AS toks FROM s GROUP BY piece ORDER BY piece
 """
 CONTRACT_LONG = """
 WITH RECURSIVE s(pos, tok) USING KEY (pos) AS (
-  SELECT pos, tok FROM start
+  SELECT unnest(range(len(toks))), unnest(toks) FROM start
   UNION
   SELECT unnest([pos, next_pos]), unnest([merged, -1])
   FROM (SELECT pos, next_pos, merged FROM (SELECT pos, tok, lead(tok) OVER w AS following, lead(pos) OVER w AS next_pos FROM recurring.s WHERE tok >= 0 WINDOW w AS (ORDER BY pos))
@@ -51,7 +53,7 @@ WITH RECURSIVE s(pos, tok) USING KEY (pos) AS (
 SELECT tok FROM s WHERE tok >= 0 ORDER BY pos
 """
 DECODE_PIECES = "SELECT piece, string_agg(letters, '' ORDER BY pos) AS letters FROM ids JOIN vocabulary USING (tok) GROUP BY piece"
-DECODE_DOCUMENTS = f"SELECT doc, string_agg(letters, '' ORDER BY place) AS letters FROM places JOIN ({DECODE_PIECES}) USING (piece) GROUP BY doc ORDER BY doc"
+DECODE_DOCUMENTS = "SELECT doc, string_agg(letters, '' ORDER BY place) AS letters FROM places JOIN decoded USING (piece) GROUP BY doc"
 
 
 def default_vocabulary() -> str:
@@ -76,6 +78,26 @@ def load_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)}
 
 
+class Piece(NamedTuple):
+    ids: tuple[int, ...]
+    shown: str
+    letters: str  # decoded from the ids
+
+
+def regrouped(batches, chars: int = GROUP_CHARS):
+    """Batches joined until they hold so many characters: a larger group shares more pieces."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for batch in batches:
+        held.append(batch)
+        size += sum(len(t) for t in batch.column(1).to_pylist() if t)
+        if size >= chars:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, size = [], 0
+    if held and sum(b.num_rows for b in held):
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
 class Coder:
     """Ranks, a DuckDB connection with the merge table and the vocabulary, and the pieces met so far."""
 
@@ -90,16 +112,16 @@ class Coder:
         self.db.execute("CREATE TABLE merges AS SELECT * FROM m; CREATE TABLE vocabulary AS SELECT * FROM v")
         self.db.unregister("m")
         self.db.unregister("v")
-        self.young: dict[str, tuple[int, ...]] = {}
-        self.old: dict[str, tuple[int, ...]] = {}
+        self.young: dict[str, Piece] = {}
+        self.old: dict[str, Piece] = {}
 
     def table(self, name: str, **columns: pa.Array) -> None:
         self.db.register(name, pa.table(columns))
 
     def _start(self, pieces: list[bytes]) -> None:
-        flat, lengths = np.frombuffer(b"".join(pieces), np.uint8), np.array(list(map(len, pieces)))
-        first = np.cumsum(lengths) - lengths
-        self.table("start", piece=pa.array(np.repeat(np.arange(len(pieces), dtype=np.int32), lengths)), pos=pa.array(np.arange(len(flat)) - np.repeat(first, lengths)), tok=pa.array(self.single[flat]))
+        ends = np.cumsum([0, *map(len, pieces)]).astype(np.int32)
+        toks = pa.ListArray.from_arrays(pa.array(ends), pa.array(self.single[np.frombuffer(b"".join(pieces), np.uint8)]))
+        self.table("start", piece=pa.array(np.arange(len(pieces), dtype=np.int32)), toks=toks)
 
     def contract(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
         """Token ids of each piece."""
@@ -124,56 +146,58 @@ class Coder:
         if not group:
             return
         self._start([pieces[i] for i in group])
-        got = self.db.execute(CONTRACT).fetchnumpy()
-        piece, tok = np.asarray(got["piece"]), np.asarray(got["tok"]).tolist()
-        ends = np.searchsorted(piece, np.arange(len(group)), side="right").tolist()
-        for i, a, b in zip(group, [0, *ends], ends, strict=False):
-            out[i] = tuple(tok[a:b])
+        for i, toks in zip(group, self.db.sql(CONTRACT).to_arrow_table().column("toks").to_pylist(), strict=True):
+            out[i] = tuple(toks)
 
-    def lookup(self, distinct: list[str]) -> list[tuple[int, ...]]:
+    def lookup(self, distinct: list[str]) -> list[Piece]:
         out: list = [None] * len(distinct)
         new: list[int] = []
         raw: list[bytes] = []
         for i, p in enumerate(distinct):
-            ids = self.old.get(p)
-            if ids is None and (ids := self.young.pop(p, None)) is not None:
+            known = self.old.get(p)
+            if known is None and (known := self.young.pop(p, None)) is not None:
                 if len(self.old) >= OLD:
                     self.old.clear()
-                self.old[p] = ids
-            if ids is None:
-                b = p.encode("utf-8", "surrogatepass")
-                rank = self.ranks.get(b)
-                if rank is None:
-                    new.append(i)
-                    raw.append(b)
-                    continue
-                ids = (rank,)
-            out[i] = ids
-        for i, b, ids in zip(new, raw, self.contract(raw), strict=True):
-            out[i] = ids
+                self.old[p] = known
+            if known is None:
+                new.append(i)
+                raw.append(p.encode("utf-8", "surrogatepass"))
+            out[i] = known
+        whole = [self.ranks.get(b) for b in raw]
+        parts = iter(self.contract([b for b, rank in zip(raw, whole, strict=True) if rank is None]))
+        ids = [next(parts) if rank is None else (rank,) for rank in whole]
+        for i, b, x, letters in zip(new, raw, ids, self.decode_pieces(ids), strict=True):
+            out[i] = Piece(x, " ".join(map(str, x)), letters)
             if len(b) <= 64:
                 if len(self.young) >= YOUNG:
                     self.young.clear()
-                self.young[distinct[i]] = ids
+                self.young[distinct[i]] = out[i]
         return out
 
-    def encode(self, texts: list[str | None]) -> tuple[list[str], list[tuple[int, ...]], list[list[int]]]:
-        """The distinct pieces, their ids, and each text as places in that list."""
+    def encode(self, texts: list[str | None]) -> tuple[list[Piece], list[list[int]]]:
+        """The distinct pieces, and each text as places in that list."""
         place: dict[str, int] = {}
         docs = [[place.setdefault(p, len(place)) for p in self.pattern.findall(t)] if t else [] for t in texts]
-        distinct = list(place)
-        return distinct, self.lookup(distinct), docs
+        return self.lookup(list(place)), docs
 
-    def decode(self, ids: list[tuple[int, ...]], docs: list[list[int]]) -> list[bytes]:
-        """The bytes of each text, from the ids of its pieces."""
+    def decode_pieces(self, ids: list[tuple[int, ...]]) -> list[str]:
+        """The letters of each id list, by ordered aggregation over its tokens."""
         n = np.array(list(map(len, ids)), np.int64)
         first = np.cumsum(n) - n
         self.table("ids", piece=pa.array(np.repeat(np.arange(len(ids), dtype=np.int32), n)), pos=pa.array(np.arange(int(n.sum())) - np.repeat(first, n)), tok=pa.array(list(chain.from_iterable(ids)), pa.int32()))
+        out = [""] * len(ids)
+        for piece, letters in self.db.execute(DECODE_PIECES).fetchall():
+            out[piece] = letters
+        return out
+
+    def decode(self, letters: list[str], docs: list[list[int]]) -> list[bytes]:
+        """The bytes of each text, by ordered aggregation over the letters of its pieces."""
         m = np.array(list(map(len, docs)), np.int64)
+        self.table("decoded", piece=pa.array(np.arange(len(letters), dtype=np.int32)), letters=pa.array(letters, pa.string()))
         self.table("places", doc=pa.array(np.repeat(np.arange(len(docs), dtype=np.int32), m)), place=pa.array(np.arange(int(m.sum()))), piece=pa.array(list(chain.from_iterable(docs)), pa.int32()))
         out = [b""] * len(docs)
-        for doc, letters in self.db.execute(DECODE_DOCUMENTS).fetchall():
-            out[doc] = letters.encode("latin-1")
+        for doc, joined in self.db.execute(DECODE_DOCUMENTS).fetchall():
+            out[doc] = joined.encode("latin-1")
         return out
 
 
@@ -203,8 +227,8 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
         coder = _coder(*shared.value)
 
         def step(batch: pa.RecordBatch):
-            _, ids, places = coder.encode(batch.column(1).to_pylist())
-            yield batch_of(_key=batch.column(0), ids=pa.array([list(chain.from_iterable(ids[p] for p in doc)) for doc in places], pa.list_(pa.int32())))
+            pieces, places = coder.encode(batch.column(1).to_pylist())
+            yield batch_of(_key=batch.column(0), ids=pa.array([list(chain.from_iterable(pieces[p].ids for p in doc)) for doc in places], pa.list_(pa.int32())))
 
         return step
 
@@ -223,7 +247,7 @@ def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", vocabulary
             places = [x or [] for x in batch.column(1).to_pylist()]
             distinct = sorted({i for doc in places for i in doc})
             at = {t: i for i, t in enumerate(distinct)}
-            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode([(t,) for t in distinct], [[at[t] for t in doc] for doc in places]), pa.binary()))
+            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode(coder.decode_pieces([(t,) for t in distinct]), [[at[t] for t in doc] for doc in places]), pa.binary()))
 
         return step
 
@@ -235,24 +259,21 @@ def digests(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary
     """(key, n_tokens, ids_sha256, decoded_sha256): encoded, then decoded from the ids."""
     shared = _shared(docs.sparkSession, vocabulary, pattern)
 
-    def make():
+    def run(batches):
         coder = _coder(*shared.value)
-
-        def step(batch: pa.RecordBatch):
-            _, ids, places = coder.encode(batch.column(1).to_pylist())
-            sizes, shown = list(map(len, ids)), [" ".join(map(str, x)) for x in ids]
-            sha = lambda x: hashlib.sha256(x).hexdigest()
+        sha = lambda x: hashlib.sha256(x).hexdigest()
+        for batch in regrouped(batches):
+            pieces, places = coder.encode(batch.column(1).to_pylist())
+            sizes, shown = [len(p.ids) for p in pieces], [p.shown for p in pieces]
             yield batch_of(
                 _key=batch.column(0),
                 n_tokens=pa.array([sum(map(sizes.__getitem__, doc)) for doc in places], pa.int64()),
                 ids_sha256=pa.array([sha(" ".join(map(shown.__getitem__, doc)).encode()) for doc in places], pa.string()),
-                decoded_sha256=pa.array([sha(b) for b in coder.decode(ids, places)], pa.string()),
+                decoded_sha256=pa.array([sha(b) for b in coder.decode([p.letters for p in pieces], places)], pa.string()),
             )
 
-        return step
-
     kind = docs.schema[key].dataType.simpleString()
-    out = map_batches(docs.select(F.col(key).alias("_key"), text), make, f"_key {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    out = docs.select(F.col(key).alias("_key"), text).mapInArrow(run, f"_key {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
     return out.withColumnRenamed("_key", key)
 
 
