@@ -229,10 +229,23 @@ def train(texts: DataFrame, text: str = "text") -> tuple[Model, DataFrame]:
     return Model(units, at, transitions(n, at), class_tokens, class_types, words + ends, types + (ends > 0), ends), counts
 
 
+def head_words(counts: DataFrame, most: int = HEAD) -> DataFrame:
+    """The commonest words, at most so many: whole steps of an eighth of a power of two of the count, chosen from their histogram, so that no task sorts the vocabulary."""
+    short = counts.where(F.octet_length("word") <= HEAD_BYTES).withColumn("_step", F.floor(F.log2("n") * 8).cast("int"))
+    steps = {r["_step"]: r["count"] for r in short.groupBy("_step").count().collect()}  # a few hundred rows
+    least, total = max(steps, default=0) + 1, 0
+    for step in sorted(steps, reverse=True):
+        total += steps[step]
+        if total > most:
+            break
+        least = step
+    return short.where(F.col("_step") >= least).select("word", "n")
+
+
 def score(docs: DataFrame, model: Model, counts: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_tokens, n_known, base_score, score)."""
     spark = tune(docs.sparkSession)
-    head = counts.where(F.octet_length("word") <= HEAD_BYTES).orderBy(F.desc("n"), "word").limit(HEAD).toArrow()
+    head = head_words(counts).toArrow()  # HEAD rows at most
     shared = spark.sparkContext.broadcast((model, head.column("word").to_pylist(), head.column("n").to_numpy()))
 
     def run(batches):
