@@ -28,15 +28,24 @@ def mix_int(value: int, seed: int = 0) -> int:
     return ((x * x) % PRIME * A + x * B + seed) % PRIME
 
 
-#: Fixed value: how far apart the rounds of a coin lie; a seed that is only added would leave every id on its side for ever.
+#: Fixed value: how far apart the seeds of spread() lie; a seed that is only added would leave every id on its side for ever.
 STRIDE = 1_000_003
 
 
+def spread(value: Column | str, seed: int = 0) -> Column:
+    """In [0, 2^21): the upper bits, which also differ between small neighbouring values."""
+    value = F.col(value) if isinstance(value, str) else value
+    return F.floor(mix(value + F.lit(seed * STRIDE)) / 1024)
+
+
+def spread_sql(value: str, seed: int = 0) -> str:
+    return f"(({mix_sql(f'({value} + {seed * STRIDE})')}) // 1024)"
+
+
 def coin(value: Column | str, seed: int) -> Column:
     """True for about half of all values, another half for each seed."""
-    value = F.col(value) if isinstance(value, str) else value
-    return (F.floor(mix(value + F.lit(seed * STRIDE)) / 1024) % 2) == 0
+    return spread(value, seed) % 2 == 0
 
 
 def coin_sql(value: str, seed: int) -> str:
-    return f"((({mix_sql(f'({value} + {seed * STRIDE})')}) // 1024) % 2 = 0)"
+    return f"({spread_sql(value, seed)} % 2 = 0)"
