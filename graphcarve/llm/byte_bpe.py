@@ -14,6 +14,9 @@ Defined cases: null and empty texts have no tokens; repeated rows are encoded ea
 from __future__ import annotations
 
 import base64
+import contextlib
+import ctypes
+import gc
 import hashlib
 from itertools import chain
 from typing import NamedTuple
@@ -27,9 +30,9 @@ from pyspark.sql import functions as F
 
 from graphcarve.llm.common import batch_of, documents, map_batches, tune
 
-YOUNG, OLD = 200_000, 300_000
+YOUNG, OLD = 120_000, 150_000
 #: Characters of the texts that are encoded together.
-GROUP_CHARS = 4_000_000
+GROUP_CHARS = 3_000_000
 #: Rows of recursion state of one query; a piece that would need more alone takes the keyed form.
 STATE_ROWS = 2_000_000
 
@@ -115,6 +118,15 @@ class Coder:
         self.young: dict[str, Piece] = {}
         self.old: dict[str, Piece] = {}
 
+    def rest(self) -> None:
+        """Between tasks a worker keeps the connection and the common pieces only; the memory goes back to the machine."""
+        self.young.clear()
+        for name in ("start", "ids", "decoded", "places"):
+            self.db.unregister(name)
+        gc.collect()
+        with contextlib.suppress(OSError, AttributeError):
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+
     def table(self, name: str, **columns: pa.Array) -> None:
         self.db.register(name, pa.table(columns))
 
@@ -271,6 +283,8 @@ def digests(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary
                 ids_sha256=pa.array([sha(" ".join(map(shown.__getitem__, doc)).encode()) for doc in places], pa.string()),
                 decoded_sha256=pa.array([sha(b) for b in coder.decode([p.letters for p in pieces], places)], pa.string()),
             )
+            del pieces, places, sizes, shown
+        coder.rest()
 
     kind = docs.schema[key].dataType.simpleString()
     out = docs.select(F.col(key).alias("_key"), text).mapInArrow(run, f"_key {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
