@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from graphcarve.baselines.refine import refine
 from graphcarve.carve.topgraph import TopGraph, from_arrays, to_csr
 from graphcarve.graph.model import Graph
-from graphcarve.session import cut_lineage
+from graphcarve.session import cut_lineage, release
 
 DENSE = 2000
 
@@ -72,21 +72,22 @@ def spectral_partition(graph: Graph, k: int, alpha: float = 0.01, refined: bool
     return graph.spark.createDataFrame([(int(i), int(p)) for i, p in zip(top.ids, part, strict=True)], "id long, part int")
 
 
-def spectral_frame(graph: Graph, steps: int = 50, cut_every: int = 5) -> DataFrame:
-    """(id, x): the same power iteration as joins and aggregates, for graphs that one machine can't hold."""
+def spectral_frame(graph: Graph, steps: int = 50) -> DataFrame:
+    """(id, x): the same power iteration as joins and aggregates, for graphs that one machine can't hold. The mean and the norm, two numbers, are all that the driver sees."""
     from graphcarve.coarsen.affinity import degrees
     from graphcarve.functions.hashing import PRIME, mix
 
-    d = degrees(graph).persist()
-    edges = graph.edges.repartition("src").persist()
+    d = cut_lineage(degrees(graph), "spectral-degrees")
+    edges = cut_lineage(graph.edges.repartition("src"), "spectral-edges")
     shift = 2.0 * (d.agg(F.max("deg")).first()[0] or 1)
-    x = d.select("id", (mix("id", 1) / PRIME - 0.5).alias("x"))
+    x = cut_lineage(d.select("id", (mix("id", 1) / PRIME - 0.5).alias("x")), "spectral-0")
     for i in range(steps):
-        mean = x.agg(F.avg("x")).first()[0]
-        x = x.select("id", (F.col("x") - mean).alias("x"))
-        near = edges.join(x.select(F.col("id").alias("dst"), "x"), "dst").groupBy(F.col("src").alias("id")).agg(F.sum(F.col("w") * F.col("x")).alias("sum"))
-        x = x.join(d, "id").join(near, "id", "left").select("id", (((shift - F.col("deg")) * F.col("x") + F.coalesce("sum", F.lit(0.0))) / shift).alias("x"))
-        if (i + 1) % cut_every == 0:
-            norm = x.agg(F.sqrt(F.sum(F.col("x") * F.col("x")))).first()[0] or 1.0
-            x = cut_lineage(x.select("id", (F.col("x") / norm).alias("x")), f"spectral-{i}")
+        r = x.agg(F.avg("x").alias("mean"), F.var_pop("x").alias("var"), F.count("*").alias("n")).first()
+        mean, norm = r["mean"] or 0.0, ((r["var"] or 0.0) * r["n"]) ** 0.5 or 1.0
+        flat = x.select("id", ((F.col("x") - mean) / norm).alias("x"))
+        near = edges.join(flat.select(F.col("id").alias("dst"), "x"), "dst").groupBy(F.col("src").alias("id")).agg(F.sum(F.col("w") * F.col("x")).alias("sum"))
+        after = flat.join(d, "id").join(near, "id", "left").select("id", (((shift - F.col("deg")) * F.col("x") + F.coalesce("sum", F.lit(0.0))) / shift).alias("x"))
+        after = cut_lineage(after, f"spectral-{i}")
+        release(x)
+        x = after
     return x

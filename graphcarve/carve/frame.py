@@ -14,14 +14,15 @@ from graphcarve.session import cut_lineage
 def grow_frame(graph: Graph, target: float, alpha: float, steps: int, score: str = "per_size", starts: DataFrame | None = None, cap: float | None = None) -> DataFrame:
     """(start, step, id, cut, size): the trace of every start, at most `steps` additions after the start itself."""
     cap = max((1 + alpha) * target, float(-(-target // 1))) if cap is None else cap
-    info = degrees(graph).join(graph.vertices.select("id", "size"), "id").persist()
+    info = cut_lineage(degrees(graph).join(graph.vertices.select("id", "size"), "id"), "grow-vertices")
+    edges = cut_lineage(graph.edges, "grow-edges")
     first = (starts if starts is not None else graph.vertices).select("id")
     grown = first.join(info, "id").select(F.col("id").alias("start"), F.lit(0).alias("step"), "id", F.col("deg").alias("cut"), "size")
     for step in range(1, steps + 1):
         latest = grown.groupBy("start").agg(F.max_by("cut", "step").alias("c"), F.max_by("size", "step").alias("s"), F.max("step").alias("last"))
         latest = latest.where((F.col("s") < target) & (F.col("last") == step - 1))
         links = (
-            grown.select("start", F.col("id").alias("src")).join(graph.edges, "src").groupBy("start", F.col("dst").alias("id")).agg(F.sum("w").alias("k"))
+            grown.select("start", F.col("id").alias("src")).join(edges, "src").groupBy("start", F.col("dst").alias("id")).agg(F.sum("w").alias("k"))
             .join(grown.select("start", "id"), ["start", "id"], "left_anti")
         )
         near = links.join(latest, "start").join(info, "id")
@@ -30,9 +31,7 @@ def grow_frame(graph: Graph, target: float, alpha: float, steps: int, score: str
         order = {"gain": F.col("g").cast("double"), "per_size": F.col("g") / F.col("size"), "exact": (F.col("c") + F.col("g")) / (F.col("s") + F.col("size"))}[score]
         first_of = F.row_number().over(Window.partitionBy("start").orderBy(order, "id"))
         added = fit.withColumn("place", first_of).where("place = 1").select("start", F.lit(step).alias("step"), "id", (F.col("c") + F.col("g")).alias("cut"), (F.col("s") + F.col("size")).alias("size"))
-        grown = grown.unionByName(added)
-        if step % 4 == 0:
-            grown = cut_lineage(grown, f"grown-{step}")
+        grown = cut_lineage(grown.unionByName(added), f"grown-{step}")  # a step reads the state three times
     return grown
 
 
