@@ -58,5 +58,7 @@ def factors(graph: Graph, mode: str = "sender", damping: bool = True, scale: int
         # w <= divisor * scale keeps the product below 2^63 except for heavy edges, where the type is decimal
         score = F.expr(f"CASE WHEN below > 0 THEN CAST(w AS DECIMAL(20,0)) * {scale} div (below * size) ELSE 0 END").cast("long")
     else:
-        score = F.expr(f"CASE WHEN below > 0 THEN floor(CAST(w AS DECIMAL(19,0)) * CAST({scale} AS DECIMAL(19,0)) / CAST(below * size AS DECIMAL(19,0))) ELSE 0 END").cast("decimal(38,0)")
+        top = f"CAST(w AS DECIMAL(19,0)) * CAST('{scale}' AS DECIMAL({len(str(scale))},0))"
+        bottom = "(CAST(below AS DECIMAL(19,0)) * CAST(size AS DECIMAL(19,0)))"
+        score = F.expr(f"CASE WHEN below > 0 THEN floor({top} / {bottom}) ELSE 0 END").cast("decimal(38,0)")
     return with_size.select("src", "dst", score.alias("score"))

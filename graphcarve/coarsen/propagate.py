@@ -25,11 +25,12 @@ class RoundStats:
     messages: int
     combined: int
     changed: int
+    unsettled: int  # vertices whose best label isn't their own, whether or not it was their turn to move
     vertices: int
 
     @property
     def stable(self) -> float:
-        return 1 - self.changed / max(1, self.vertices)
+        return 1 - self.unsettled / max(1, self.vertices)
 
 
 def initial_labels(graph: Graph) -> DataFrame:
@@ -53,13 +54,14 @@ def preference(tie: str, seed: int = 0) -> Column:
 
 
 def propagate_round(labels: DataFrame, fixed: DataFrame, number: int, tie: str = "keep", update: str = "alternating") -> DataFrame:
-    """(id, label, was). A vertex without messages keeps its label; under alternating halves about half the vertices may move in a round."""
+    """(id, label, was, wish). A vertex without messages keeps its label; under alternating halves about half the vertices may move in a round."""
     mine = labels.select(F.col("id").alias("dst"), F.col("label").alias("mine"))
     arrived = messages(fixed, labels).where("score > 0").join(mine, "dst")
     best = arrived.groupBy(F.col("dst").alias("id")).agg(F.max_by("label", preference(tie, number)).alias("best"))
     moves = F.lit(True) if update == "sync" else coin("id", number)
     after = labels.join(best, "id", "left")
-    return after.select("id", F.when(moves, F.coalesce("best", "label")).otherwise(F.col("label")).alias("label"), F.col("label").alias("was"))
+    wish = F.coalesce("best", "label")
+    return after.select("id", F.when(moves, wish).otherwise(F.col("label")).alias("label"), F.col("label").alias("was"), wish.alias("wish"))
 
 
 def propagate(graph: Graph, spec: CoarsenSpec = CoarsenSpec(), level: int = 0, count_messages: bool = False) -> tuple[DataFrame, list[RoundStats]]:
@@ -68,26 +70,23 @@ def propagate(graph: Graph, spec: CoarsenSpec = CoarsenSpec(), level: int = 0, c
     fixed = factors(graph, spec.affinity, spec.damping, scale, kind).repartition("src").persist()
     n = graph.vertices.count()
     sent = graph.edges.count() if count_messages else 0
-    labels, stats, calm, tables = initial_labels(graph), [], 0, []
-    # Alternating halves hide about half of the moves of a round, so the bound is tighter and must hold twice.
-    bound = spec.stable_fraction if spec.update == "sync" else 1 - (1 - spec.stable_fraction) / 2
+    labels, stats, tables = initial_labels(graph), [], []
     try:
         for t in range(1, spec.max_rounds + 1):
             combined = messages(fixed, labels).count() if count_messages else 0
             after = cut_lineage(propagate_round(labels.select("id", "label"), fixed, t, spec.tie, spec.update), f"labels-{level}-{t}")
             tables.append(after)
             labels = after
-            changed = after.where("label <> was").count()
-            stats.append(RoundStats(level, t, sent, combined, changed, n))
-            calm = calm + 1 if stats[-1].stable >= bound else 0
-            if calm >= (1 if spec.update == "sync" else 2):
+            moved = after.agg(F.count(F.when(F.col("label") != F.col("was"), 1)).alias("changed"), F.count(F.when(F.col("wish") != F.col("was"), 1)).alias("unsettled")).first()
+            stats.append(RoundStats(level, t, sent, combined, moved["changed"], moved["unsettled"], n))
+            if stats[-1].stable >= spec.stable_fraction:
                 break
             for old in tables[:-2]:
                 release(old)
             del tables[:-2]
     finally:
         fixed.unpersist()
-    return (labels if stats else labels.withColumn("was", F.col("label"))), stats
+    return (labels.select("id", "label", "was") if stats else labels.withColumn("was", F.col("label"))), stats
 
 
 def membership(graph: Graph, labels: DataFrame, mode: str = "sender", damping: bool = True, scale: int | None = None) -> DataFrame:
@@ -105,5 +104,5 @@ def membership_map(members: DataFrame) -> DataFrame:
 
 
 def round_stats_frame(spark, stats: list[RoundStats]) -> DataFrame:
-    rows = [(s.level, s.round, s.messages, s.combined, s.changed, s.vertices, s.stable) for s in stats]
-    return spark.createDataFrame(rows, "level int, round int, messages long, combined long, changed long, vertices long, stable double")
+    rows = [(s.level, s.round, s.messages, s.combined, s.changed, s.unsettled, s.vertices, s.stable) for s in stats]
+    return spark.createDataFrame(rows, "level int, round int, messages long, combined long, changed long, unsettled long, vertices long, stable double")

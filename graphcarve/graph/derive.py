@@ -95,7 +95,7 @@ def vector_knn(spark: SparkSession, sf_dir: str, k: int = 10, blocks: int = 8) -
     e = load_table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("x"))
     queries = e.select(F.col("vec_id").alias("u"), F.col("x").alias("a"))
     others = e.select(F.col("vec_id").alias("v"), F.col("x").alias("b"), F.pmod("vec_id", F.lit(blocks)).alias("block"))
-    dealt = queries.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("long"))
+    dealt = queries.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
     cosine = F.aggregate(F.zip_with("a", "b", lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
     pairs = dealt.join(others, "block").where("u <> v").select("u", "v", "block", F.round(cosine, 9).alias("c"))
     best = lambda df, *by: df.withColumn("place", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("c"), "v"))).where(F.col("place") <= k).drop("place")
