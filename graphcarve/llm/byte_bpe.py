@@ -44,7 +44,7 @@ WITH RECURSIVE s(piece, toks) AS (
   FROM s JOIN (SELECT piece, min(merged::BIGINT * 4294967296 + pos) AS best
                FROM (SELECT piece, unnest(range(1, len(toks))) AS pos, unnest(toks[:-2]) AS tok, unnest(toks[2:]) AS following FROM s) AS pairs
                JOIN merges ON head = tok AND tail = following GROUP BY piece) AS least ON least.piece = s.piece)
-SELECT piece, arg_min(toks, len(toks)) AS toks FROM s GROUP BY piece ORDER BY piece
+SELECT piece, arg_min(toks, len(toks)) AS toks FROM s GROUP BY piece
 """
 CONTRACT_LONG = """
 WITH RECURSIVE s(pos, tok) USING KEY (pos) AS (
@@ -55,8 +55,18 @@ WITH RECURSIVE s(pos, tok) USING KEY (pos) AS (
         JOIN merges ON head = tok AND tail = following ORDER BY merged, pos LIMIT 1))
 SELECT tok FROM s WHERE tok >= 0 ORDER BY pos
 """
-DECODE_PIECES = "SELECT piece, string_agg(letters, '' ORDER BY pos) AS letters FROM ids JOIN vocabulary USING (tok) GROUP BY piece"
-DECODE_DOCUMENTS = "SELECT doc, string_agg(letters, '' ORDER BY place) AS letters FROM places JOIN decoded USING (piece) GROUP BY doc"
+#: Of settled(piece, toks): the number of ids, their decimal form, and the letters, aggregated in the order of the tokens. One thread reads the sorted rows in turn.
+REPORT = """
+SELECT piece, len(toks) AS n, array_to_string(toks, ' ') AS shown, letters
+FROM settled JOIN (
+  SELECT piece, string_agg(letters, '') AS letters
+  FROM (SELECT piece, letters FROM (SELECT piece, unnest(toks) AS tok, unnest(range(len(toks))) AS pos FROM settled) AS t JOIN vocabulary USING (tok) ORDER BY piece, pos)
+  GROUP BY piece) AS d USING (piece)
+ORDER BY piece
+"""
+DECODE_DOCUMENTS = """
+SELECT doc, string_agg(letters, '') AS letters FROM (SELECT doc, letters FROM places JOIN decoded USING (piece) ORDER BY doc, place) GROUP BY doc
+"""
 
 
 def default_vocabulary() -> str:
@@ -82,10 +92,14 @@ def load_ranks(path: str) -> dict[bytes, int]:
 
 
 class Piece(NamedTuple):
-    ids: tuple[int, ...]
-    shown: str
+    n: int
+    shown: str  # the ids in decimal
     letters: str  # decoded from the ids
 
+    @property
+    def ids(self) -> list[int]:
+        return list(map(int, self.shown.split()))
+
 
 def regrouped(batches, chars: int = GROUP_CHARS):
     """Batches joined until they hold so many characters: a larger group shares more pieces."""
@@ -115,13 +129,16 @@ class Coder:
         self.db.execute("CREATE TABLE merges AS SELECT * FROM m; CREATE TABLE vocabulary AS SELECT * FROM v")
         self.db.unregister("m")
         self.db.unregister("v")
+        self.letters = [""] * (max(ranks.values()) + 1)  # by id
+        for t, rank in ranks.items():
+            self.letters[rank] = t.decode("latin-1")
         self.young: dict[str, Piece] = {}
         self.old: dict[str, Piece] = {}
 
     def rest(self) -> None:
         """Between tasks a worker keeps the connection and the common pieces only; the memory goes back to the machine."""
         self.young.clear()
-        for name in ("start", "ids", "decoded", "places"):
+        for name in ("start", "decoded", "places"):
             self.db.unregister(name)
         gc.collect()
         with contextlib.suppress(OSError, AttributeError):
@@ -135,16 +152,17 @@ class Coder:
         toks = pa.ListArray.from_arrays(pa.array(ends), pa.array(self.single[np.frombuffer(b"".join(pieces), np.uint8)]))
         self.table("start", piece=pa.array(np.arange(len(pieces), dtype=np.int32)), toks=toks)
 
-    def contract(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
-        """Token ids of each piece."""
-        out: list[tuple[int, ...]] = [()] * len(pieces)
+    def contract(self, pieces: list[bytes]) -> list[Piece]:
+        """The pieces in the same order, encoded and decoded."""
+        out: list = [None] * len(pieces)
         group: list[int] = []
         cost = 0
         for i, p in enumerate(pieces):
             mine = len(p) * (len(p) + 1) // 2
             if mine > STATE_ROWS:
                 self._start([p])
-                out[i] = tuple(r[0] for r in self.db.execute(CONTRACT_LONG).fetchall())
+                toks = [r[0] for r in self.db.execute(CONTRACT_LONG).fetchall()]
+                out[i] = self._report(pa.table({"piece": pa.array([0], pa.int32()), "toks": pa.array([toks], pa.list_(pa.int32()))}))[0]
                 continue
             if cost + mine > STATE_ROWS:
                 self._contract(pieces, group, out)
@@ -155,11 +173,16 @@ class Coder:
         return out
 
     def _contract(self, pieces: list[bytes], group: list[int], out: list) -> None:
-        if not group:
-            return
-        self._start([pieces[i] for i in group])
-        for i, toks in zip(group, self.db.sql(CONTRACT).to_arrow_table().column("toks").to_pylist(), strict=True):
-            out[i] = tuple(toks)
+        if group:
+            self._start([pieces[i] for i in group])
+            for i, p in zip(group, self._report(self.db.sql(CONTRACT).to_arrow_table()), strict=True):
+                out[i] = p
+
+    def _report(self, settled: pa.Table) -> list[Piece]:
+        self.db.register("settled", settled)
+        got = self.db.sql(REPORT).to_arrow_table()
+        self.db.unregister("settled")
+        return list(map(Piece, *(got.column(c).to_pylist() for c in ("n", "shown", "letters"))))
 
     def lookup(self, distinct: list[str]) -> list[Piece]:
         out: list = [None] * len(distinct)
@@ -177,9 +200,8 @@ class Coder:
             out[i] = known
         whole = [self.ranks.get(b) for b in raw]
         parts = iter(self.contract([b for b, rank in zip(raw, whole, strict=True) if rank is None]))
-        ids = [next(parts) if rank is None else (rank,) for rank in whole]
-        for i, b, x, letters in zip(new, raw, ids, self.decode_pieces(ids), strict=True):
-            out[i] = Piece(x, " ".join(map(str, x)), letters)
+        for i, b, rank in zip(new, raw, whole, strict=True):
+            out[i] = next(parts) if rank is None else Piece(1, str(rank), b.decode("latin-1"))
             if len(b) <= 64:
                 if len(self.young) >= YOUNG:
                     self.young.clear()
@@ -192,16 +214,6 @@ class Coder:
         docs = [[place.setdefault(p, len(place)) for p in self.pattern.findall(t)] if t else [] for t in texts]
         return self.lookup(list(place)), docs
 
-    def decode_pieces(self, ids: list[tuple[int, ...]]) -> list[str]:
-        """The letters of each id list, by ordered aggregation over its tokens."""
-        n = np.array(list(map(len, ids)), np.int64)
-        first = np.cumsum(n) - n
-        self.table("ids", piece=pa.array(np.repeat(np.arange(len(ids), dtype=np.int32), n)), pos=pa.array(np.arange(int(n.sum())) - np.repeat(first, n)), tok=pa.array(list(chain.from_iterable(ids)), pa.int32()))
-        out = [""] * len(ids)
-        for piece, letters in self.db.execute(DECODE_PIECES).fetchall():
-            out[piece] = letters
-        return out
-
     def decode(self, letters: list[str], docs: list[list[int]]) -> list[bytes]:
         """The bytes of each text, by ordered aggregation over the letters of its pieces."""
         m = np.array(list(map(len, docs)), np.int64)
@@ -257,9 +269,7 @@ def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", vocabulary
 
         def step(batch: pa.RecordBatch):
             places = [x or [] for x in batch.column(1).to_pylist()]
-            distinct = sorted({i for doc in places for i in doc})
-            at = {t: i for i, t in enumerate(distinct)}
-            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode(coder.decode_pieces([(t,) for t in distinct]), [[at[t] for t in doc] for doc in places]), pa.binary()))
+            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode(coder.letters, places), pa.binary()))
 
         return step
 
@@ -276,7 +286,7 @@ def digests(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in regrouped(batches):
             pieces, places = coder.encode(batch.column(1).to_pylist())
-            sizes, shown = [len(p.ids) for p in pieces], [p.shown for p in pieces]
+            sizes, shown = [p.n for p in pieces], [p.shown for p in pieces]
             yield batch_of(
                 _key=batch.column(0),
                 n_tokens=pa.array([sum(map(sizes.__getitem__, doc)) for doc in places], pa.int64()),
