@@ -20,7 +20,7 @@ from graphcarve.llm.common import documents, tune, words, written
 #: Weights of the sources in code point order, repeating.
 WEIGHTS = (5, 2, 1)
 MOST_EPOCHS = 3
-RANGE_ROWS = 20_000
+RANGE_ROWS = 2_000
 #: Sources are a property of the corpus's making, not of its size; their totals, one row each, are weighed on the driver.
 MOST_SOURCES = 1_000_000
 SEED = "mix-1"
