@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import arrow_udf, pandas_udf, udtf
 
 from graphcarve.carve.grow import grow
@@ -12,15 +13,19 @@ from graphcarve.carve.topgraph import TopGraph, to_csr
 from graphcarve.graph.model import Graph
 from graphcarve.specs import CarveSpec
 
+# Type objects, since a type given as text needs a session when the module is imported.
+WEIGHTED_TYPE = T.StructType([T.StructField(c, T.LongType()) for c in ("u", "v", "w")])
+TRACE_TYPE = T.StructType([T.StructField("step", T.IntegerType()), *[T.StructField(c, T.LongType()) for c in ("id", "cut", "size")], T.StructField("psnc", T.DoubleType())])
 
-@pandas_udf("double")
+
+@pandas_udf(T.DoubleType())
 def snc_of(cuts: pd.Series, sizes: pd.Series) -> float:
     """Aggregate: the sum of cut / size over the parts of a group."""
     full = sizes > 0
     return float((cuts[full] / sizes[full]).sum())
 
 
-@arrow_udf("double")
+@arrow_udf(T.DoubleType())
 def cosine(a, b):
     """Of two float arrays; a check of the SQL expression."""
     import numpy as np
@@ -39,7 +44,7 @@ def cosine(a, b):
 def trace_function(top: TopGraph, spec: CarveSpec = CarveSpec()):
     """A table function (start, target, alpha) -> (step, id, cut, size, psnc) over a checked top graph."""
 
-    @udtf(returnType="step int, id long, cut long, size long, psnc double")
+    @udtf(returnType=TRACE_TYPE)
     class GrowTrace:
         def eval(self, start: int, target: float, alpha: float):
             place = int(top.ids.searchsorted(start))
@@ -49,7 +54,7 @@ def trace_function(top: TopGraph, spec: CarveSpec = CarveSpec()):
     return GrowTrace
 
 
-@udtf(returnType="u long, v long, w long")
+@udtf(returnType=WEIGHTED_TYPE)
 class AdjacencyLines:
     """Edges of an adjacency file given as text."""
 
