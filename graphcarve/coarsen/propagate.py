@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from graphcarve.coarsen.affinity import factors, scale_for
@@ -47,21 +47,25 @@ def preference(tie: str, seed: int = 0) -> Column:
     """Greatest wins. keep: the current label if tied, else the least; min: the least; hash: the least by hash."""
     smaller = -F.col("label")
     if tie == "keep":
-        return F.struct("score", (F.col("label") == F.col("mine")).alias("kept"), smaller.alias("least"))
+        return F.struct("score", "mine", smaller.alias("least"))
     if tie == "hash":
         return F.struct("score", (-mix("label", seed)).alias("hashed"), smaller.alias("least"))
     return F.struct("score", smaller.alias("least"))
 
 
 def propagate_round(labels: DataFrame, fixed: DataFrame, number: int, tie: str = "keep", update: str = "alternating") -> DataFrame:
-    """(id, label, was, wish). A vertex without messages keeps its label; under alternating halves about half the vertices may move in a round."""
-    mine = labels.select(F.col("id").alias("dst"), F.col("label").alias("mine"))
-    arrived = messages(fixed, labels).where("score > 0").join(mine, "dst")
-    best = arrived.groupBy(F.col("dst").alias("id")).agg(F.max_by("label", preference(tie, number)).alias("best"))
+    """(id, label, was, wish). A vertex without messages keeps its label; under alternating halves about half the vertices may move in a round.
+
+    Every vertex also sends its own label to itself, marked and without weight: so the current label takes part in ties and isolated vertices stay, without
+    joining the labels to the result again.
+    """
+    sent = fixed.join(labels.withColumnRenamed("id", "src"), "src").where("score > 0").select("dst", "label", "score", F.lit(0).alias("mine"))
+    none = F.lit(0).cast(fixed.schema["score"].dataType)
+    own = labels.select(F.col("id").alias("dst"), "label", none.alias("score"), F.lit(1).alias("mine"))
+    arrived = sent.unionByName(own).groupBy("dst", "label").agg(F.sum("score").alias("score"), F.max("mine").alias("mine"))
+    best = arrived.groupBy(F.col("dst").alias("id")).agg(F.max_by("label", preference(tie, number)).alias("wish"), F.max(F.when(F.col("mine") == 1, F.col("label"))).alias("was"))
     moves = F.lit(True) if update == "sync" else coin("id", number)
-    after = labels.join(best, "id", "left")
-    wish = F.coalesce("best", "label")
-    return after.select("id", F.when(moves, wish).otherwise(F.col("label")).alias("label"), F.col("label").alias("was"), wish.alias("wish"))
+    return best.select("id", F.when(moves, F.col("wish")).otherwise(F.col("was")).alias("label"), "was", "wish")
 
 
 def propagate(graph: Graph, spec: CoarsenSpec = CoarsenSpec(), level: int = 0, count_messages: bool = False) -> tuple[DataFrame, list[RoundStats]]:
@@ -74,10 +78,12 @@ def propagate(graph: Graph, spec: CoarsenSpec = CoarsenSpec(), level: int = 0, c
     try:
         for t in range(1, spec.max_rounds + 1):
             combined = messages(fixed, labels).count() if count_messages else 0
-            after = cut_lineage(propagate_round(labels.select("id", "label"), fixed, t, spec.tie, spec.update), f"labels-{level}-{t}")
+            seen = Observation()
+            after = propagate_round(labels.select("id", "label"), fixed, t, spec.tie, spec.update)
+            after = after.observe(seen, F.count(F.when(F.col("label") != F.col("was"), 1)).alias("changed"), F.count(F.when(F.col("wish") != F.col("was"), 1)).alias("unsettled"))
+            after = cut_lineage(after, f"labels-{level}-{t}")  # the one job of a round; its counts come with it
             tables.append(after)
-            labels = after
-            moved = after.agg(F.count(F.when(F.col("label") != F.col("was"), 1)).alias("changed"), F.count(F.when(F.col("wish") != F.col("was"), 1)).alias("unsettled")).first()
+            labels, moved = after, seen.get
             stats.append(RoundStats(level, t, sent, combined, moved["changed"], moved["unsettled"], n))
             if stats[-1].stable >= spec.stable_fraction:
                 break
