@@ -92,9 +92,11 @@ def counts(docs: DataFrame, text: str = "text") -> DataFrame:
         F.lit(0),
         lambda total, x: total + x,
     )
+    # A filter on the counts would be pushed below the stacked projections and repeat their expressions, arrays within lambdas included. A condition that
+    # always holds, but isn't deterministic, keeps filters above this projection.
     return df.withColumn(
         "_c",
-        F.struct(
+        F.when(F.monotonically_increasing_id() >= 0, F.struct(
             F.col("_n").cast("long").alias("n_words"),
             F.length(F.regexp_replace("_t", SPACE, "")).cast("long").alias("word_chars"),
             F.length(F.regexp_replace("_t", f"[^{SYMBOLS}]+", "")).cast("long").alias("n_symbols"),
@@ -103,7 +105,7 @@ def counts(docs: DataFrame, text: str = "text") -> DataFrame:
             F.size(F.filter("_w", lambda w: F.lower(w).isin(STOP_WORDS))).cast("long").alias("n_stop_words"),
             F.length(F.regexp_replace("_t", "[^!]+", "")).cast("long").alias("n_bangs"),
             F.size("_lines").cast("long").alias("n_lines"),
-        ),
+        )),
     ).drop("_t", "_w", "_n", "_lines", "_h", "_s", "_p")
 
 
@@ -143,13 +145,9 @@ def judge(docs: DataFrame, key: str = "doc_id", text: str = "text", rules: tuple
 
 
 def keep(docs: DataFrame, text: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """The rows that pass, with their own columns.
-
-    A filter would be pushed below the stacked projections and repeat their expressions; a column that isn't deterministic holds it above them.
-    """
+    """The rows that pass, with their own columns."""
     packed = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_row"), docs[text].alias("_text"))
-    judged = counts(packed, "_text").withColumn("_above", F.monotonically_increasing_id())
-    return judged.where(~base_failed() & compiled(rules) & (F.col("_above") >= 0)).select("_row.*")
+    return counts(packed, "_text").where(~base_failed() & compiled(rules)).select("_row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -39,6 +39,13 @@ def test_rules_on_awkward_rows(awkward, nothing):
     assert kept.columns == awkward.columns and [r["doc_id"] for r in kept.collect()] == [4, 4]
 
 
+def test_filters_on_the_verdict_stay_above_the_projections(docs):
+    """Pushed below, they would work out arrays anew for every element and not end."""
+    judged = quality_rules.judge(docs)
+    poor = judged.where("NOT kept AND n_repeat_words > 0 AND n_words > 50")
+    assert poor.count() == sum(not r["kept"] and r["n_repeat_words"] > 0 and r["n_words"] > 50 for r in judged.collect())
+
+
 def test_rules_plan_is_one_projection(docs):
     plan = quality_rules.judge(docs)
     assert python_nodes(plan) == 0 and exchanges(plan) == 0
