@@ -99,15 +99,14 @@ def refine(top: TopGraph, part: np.ndarray, k: int, alpha: float, passes: int =
         saved = refine_moves(top, part, k, cap)
         for a in range(k):
             for b in range(a):
-                if len(top) <= 5000:
-                    saved += refine_pair(top, part, a, b, slack)
+                saved += refine_pair(top, part, a, b, slack)
         if not saved:
             break
     return part
 
 
 def kl_refine(graph: Graph, assignment: DataFrame, k: int, alpha: float = 0.01, passes: int = 4) -> DataFrame:
-    """(id, part) of a graph small enough for one machine (checked), refined by moves and swaps; the cut never rises."""
+    """(id, part) of a graph small enough for one machine (checked), refined by moves and, at any size within that bound, swaps; a pass of swaps looks at the LOOK best of each side and ends after PATIENCE without a gain. The cut never rises."""
     top = to_csr(graph)
     rows = {r["id"]: r["part"] for r in assignment.collect()}  # as many as the checked graph has vertices
     part = refine(top, np.array([rows[int(i)] for i in top.ids], np.int64), k, alpha, passes)

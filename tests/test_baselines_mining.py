@@ -174,3 +174,21 @@ def test_experiments(spark, tiny):
     r = {x["layout"]: x for x in experiments.x6_rank(spark, tiny, 4, 2, 1, graphs=("customer_ring_wired",)).collect()}
     assert r["carve"]["messages"] < r["hash"]["messages"]
     assert experiments.x7_stats(spark, tiny, ["nation_trade"]).first()["vertices"] == 25
+
+
+def test_swaps_are_made_above_five_thousand_vertices():
+    """Full parts allow no single move, so only swaps can mend the two misplaced vertices."""
+    import numpy as np
+
+    from graphcarve.baselines.refine import refine
+    from graphcarve.carve.topgraph import from_arrays
+
+    n = 6000
+    v = np.arange(n)
+    src = np.concatenate([v] * 4)
+    dst = np.concatenate([(v + d) % n for d in (1, -1, 2, -2)])
+    top = from_arrays(v, np.ones(n, np.int64), src, dst, np.ones(len(src), np.int64))
+    part = (v >= n // 2).astype(np.int64)
+    part[1000], part[4000] = 1, 0
+    got = refine(top, part, 2, 0.0)
+    assert got[1000] == got[999] and got[4000] == got[4001] and (np.bincount(got) == n // 2).all()
