@@ -1,7 +1,7 @@
-"""SimHash near-duplicates by multi-index hashing.
+"""SimHash near-duplicates by whole-value Hamming balls.
 
-Fingerprints are computed once and reduced to the distinct ones. A fingerprint is cut into segments; within each segment the Hamming ball of
-radius 1 is enumerated with the other segments kept, and those keys are looked up against the same keys of all other
+This departs from multi-index hashing: no table is kept for each segment. Fingerprints are computed once and reduced to the distinct ones. The ball of
+radius 1 around the whole fingerprint is enumerated, and its values are looked up against the same keys of all other
 fingerprints: two fingerprints meet in a key exactly if they differ in at most two bits. A key can hold no more than 65 fingerprints, however
 large a group of near copies is, so no bucket grows with the data; links run along the sorted members of a key and the
 complete distance of each is verified. Groups are connected components by alternating star contraction, with each round written
@@ -69,7 +69,9 @@ def ball_keys(fp: str = "fp", bits: int = BITS, segments: int = SEGMENTS) -> F.C
 
 
 def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """(a, b): neighbours in the sorted member list of each key, by complete distance."""
+    """(a, b): neighbours in the sorted member list of each key, by complete distance. Balls of radius 1 on both sides cover RADIUS bits and no more."""
+    if radius > RADIUS:
+        raise ValueError(f"the balls cover {RADIUS} bits, not {radius}")
     keyed = distinct.select("fp", F.explode(ball_keys()).alias("key"))
     before = F.lag("fp").over(Window.partitionBy("key").orderBy("fp"))
     pairs = keyed.select(before.alias("a"), F.col("fp").alias("b")).where(F.col("a").isNotNull())

@@ -2,8 +2,9 @@
 
 import corpus_pipeline
 import numpy as np
+import pytest
 
-from graphcarve.llm import near_copies
+from graphcarve.llm import near_copies, simhash
 
 
 def grams(text):
@@ -57,3 +58,8 @@ def test_awkward_rows(awkward, nothing):
     assert kept.columns == awkward.columns
     assert sorted((r["doc_id"] for r in kept.collect()), key=str) == [1, 4, 5, 7, None]
     assert near_copies.dedup(nothing).count() == 0
+
+
+def test_links_refuse_what_the_balls_do_not_cover(spark):
+    with pytest.raises(ValueError, match="cover 2 bits"):
+        simhash.links(spark.createDataFrame([(0,), (7,)], "fp long"), radius=3)
