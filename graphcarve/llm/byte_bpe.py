@@ -1,14 +1,17 @@
 """Byte-level BPE encoding and decoding by DuckDB queries inside each partition.
 
-Texts are cut into pieces; a recursive query unnests the tokens of each distinct new piece of a batch to token-position rows, joins neighbours with the merge table and contracts
-each piece's leftmost pair of least rank until no pair is left. Decoding is ordered aggregation of the tokens' bytes, by piece and then by document.
+Texts are cut into pieces. The tokens of each distinct new piece of a group of texts are rows of token and position; a recursive query joins neighbouring rows with the merge table and
+contracts each piece's leftmost pair of least rank until no pair is left. A piece that is a token of the vocabulary by itself is that one token, as in the reference library, and needs no
+contraction. Decoding starts from the ids of every piece alike: they are joined with the vocabulary and their bytes aggregated in the order of the positions, first by piece and then by document.
 The merge table comes from the vocabulary's ranks: each token with each cut into two tokens. The vocabulary is read on the driver and broadcast (its size is
 fixed, some 50,000 tokens), so workers need no file.
 
-Pieces are remembered in two bounded generations: a piece seen again in a later batch moves to the second. The first query's state is half a
-square of the piece's length, so batches are cut by that cost; a longer piece runs alone by a keyed recursion, whose state is linear.
+Pieces are remembered in two bounded generations: a piece seen again in a later group moves to the second. The first query's state is half a
+square of the piece's length, so groups are cut by that cost; a longer piece runs alone by a keyed recursion, whose state is linear and which contracts all pairs of the least rank in one
+step where no pair of the new token could come before them. Groups hold a bounded number of pieces: a longer text is coded in slices, its digests carried on from slice to slice.
 
-Defined cases: null and empty texts have no tokens; repeated rows are encoded each on its own; an empty table gives an empty result; other columns are not read.
+Defined cases: null and empty texts have no tokens; repeated rows are encoded each on its own; an id that the vocabulary lacks is an error when decoding; an empty table gives an empty
+result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -18,7 +21,7 @@ import contextlib
 import ctypes
 import gc
 import hashlib
-from itertools import chain
+from itertools import chain, islice
 from typing import NamedTuple
 
 import duckdb
@@ -30,43 +33,42 @@ from pyspark.sql import functions as F
 
 from graphcarve.llm.common import batch_of, documents, map_batches, tune
 
-YOUNG, OLD = 120_000, 150_000
-#: Characters of the texts that are encoded together.
-GROUP_CHARS = 3_000_000
+YOUNG, OLD = 250_000, 150_000
+#: Characters of the texts that are encoded together, and the most pieces.
+GROUP_CHARS, GROUP_PIECES = 3_000_000, 700_000
 #: Rows of recursion state of one query; a piece that would need more alone takes the keyed form.
 STATE_ROWS = 2_000_000
 
+#: start(piece, pos, tok): pos ascends over all pieces. A step's rows are those of the pieces that the step before changed; a piece without a pair is settled.
 CONTRACT = """
-WITH RECURSIVE s(piece, toks) AS (
-  SELECT piece, toks FROM start
+WITH RECURSIVE s(piece, pos, tok, settled) AS (
+  SELECT piece, pos, tok, false FROM start
   UNION ALL
-  SELECT s.piece, list_concat(list_append(toks[:best % 4294967296 - 1], CAST(best // 4294967296 AS INTEGER)), toks[best % 4294967296 + 2:])
-  FROM s JOIN (SELECT piece, min(merged::BIGINT * 4294967296 + pos) AS best
-               FROM (SELECT piece, unnest(range(1, len(toks))) AS pos, unnest(toks[:-2]) AS tok, unnest(toks[2:]) AS following FROM s) AS pairs
-               JOIN merges ON head = tok AND tail = following GROUP BY piece) AS least ON least.piece = s.piece)
-SELECT piece, arg_min(toks, len(toks)) AS toks FROM s GROUP BY piece
+  (WITH r AS (SELECT piece, pos, tok, lag(pos) OVER w AS before, lead(tok) OVER w AS following, lead(piece) OVER w AS next_piece FROM s WHERE NOT settled WINDOW w AS (ORDER BY pos)),
+    least AS (SELECT piece, min(merged::BIGINT * 4294967296 + pos) AS best FROM r JOIN merges ON head = tok AND tail = following WHERE next_piece = piece GROUP BY piece)
+  SELECT r.piece, pos, CASE WHEN pos = best % 4294967296 THEN CAST(best // 4294967296 AS INTEGER) ELSE tok END, best IS NULL
+  FROM r LEFT JOIN least ON least.piece = r.piece WHERE best IS NULL OR before IS DISTINCT FROM best % 4294967296))
+SELECT piece, pos, tok FROM s WHERE settled
 """
+#: One piece, its rows kept by position; -1 marks a row that another has taken in. Of pairs that overlap every second one is contracted, from the left.
 CONTRACT_LONG = """
 WITH RECURSIVE s(pos, tok) USING KEY (pos) AS (
-  SELECT unnest(range(len(toks))), unnest(toks) FROM start
+  SELECT pos, tok FROM start
   UNION
-  SELECT unnest([pos, next_pos]), unnest([merged, -1])
-  FROM (SELECT pos, next_pos, merged FROM (SELECT pos, tok, lead(tok) OVER w AS following, lead(pos) OVER w AS next_pos FROM recurring.s WHERE tok >= 0 WINDOW w AS (ORDER BY pos))
-        JOIN merges ON head = tok AND tail = following ORDER BY merged, pos LIMIT 1))
-SELECT tok FROM s WHERE tok >= 0 ORDER BY pos
+  (WITH r AS (SELECT pos, tok, lead(tok) OVER w AS following, lead(pos) OVER w AS next_pos, row_number() OVER w AS place FROM recurring.s WHERE tok >= 0 WINDOW w AS (ORDER BY pos)),
+    found AS (SELECT pos, next_pos, place, merged, alone FROM r JOIN merges ON head = tok AND tail = following),
+    least AS (SELECT *, place - row_number() OVER (ORDER BY place) AS run FROM found WHERE merged = (SELECT min(merged) FROM found)),
+    turn AS (SELECT *, row_number() OVER (PARTITION BY run ORDER BY place) AS nth, row_number() OVER (ORDER BY place) AS first FROM least)
+  SELECT unnest([pos, next_pos]), unnest([merged, -1]) FROM turn WHERE CASE WHEN alone THEN first = 1 ELSE nth % 2 = 1 END))
+SELECT 0 AS piece, pos, tok FROM s WHERE tok >= 0
 """
-#: Of settled(piece, toks): the number of ids, their decimal form, and the letters, aggregated in the order of the tokens. One thread reads the sorted rows in turn.
+#: Of settled(piece, pos, tok): the number of ids, their decimal form, and the letters that the vocabulary has for them. The rows are sorted first and read in turn by the connection's one
+#: thread, since millions of small groups would each be sorted by an ORDER BY inside the aggregates; documents are few and large, so theirs have it.
 REPORT = """
-SELECT piece, len(toks) AS n, array_to_string(toks, ' ') AS shown, letters
-FROM settled JOIN (
-  SELECT piece, string_agg(letters, '') AS letters
-  FROM (SELECT piece, letters FROM (SELECT piece, unnest(toks) AS tok, unnest(range(len(toks))) AS pos FROM settled) AS t JOIN vocabulary USING (tok) ORDER BY piece, pos)
-  GROUP BY piece) AS d USING (piece)
-ORDER BY piece
-"""
-DECODE_DOCUMENTS = """
-SELECT doc, string_agg(letters, '') AS letters FROM (SELECT doc, letters FROM places JOIN decoded USING (piece) ORDER BY doc, place) GROUP BY doc
+SELECT piece, count(*) AS n, string_agg(CAST(tok AS VARCHAR), ' ') AS shown, string_agg(letters, '') AS letters
+FROM (SELECT * FROM settled JOIN vocabulary USING (tok) ORDER BY pos) AS t GROUP BY piece ORDER BY piece
 """
+DECODE_DOCUMENTS = "SELECT doc, string_agg(letters, '' ORDER BY place) AS letters FROM places JOIN decoded USING (piece) GROUP BY doc"
 
 
 def default_vocabulary() -> str:
@@ -126,12 +128,11 @@ class Coder:
         self.table("m", head=pa.array([c[0] for c in cuts], pa.int32()), tail=pa.array([c[1] for c in cuts], pa.int32()), merged=pa.array([c[2] for c in cuts], pa.int32()))
         # bytes as the 256 first code points, since string_agg joins text
         self.table("v", tok=pa.array(list(ranks.values()), pa.int32()), letters=pa.array([t.decode("latin-1") for t in ranks], pa.string()))
-        self.db.execute("CREATE TABLE merges AS SELECT * FROM m; CREATE TABLE vocabulary AS SELECT * FROM v")
+        # alone: the new token is part of a pair of lower rank, which has to come before other pairs of this rank
+        self.db.execute("""CREATE TABLE vocabulary AS SELECT * FROM v;
+            CREATE TABLE merges AS SELECT m.*, merged IN (SELECT head FROM m WHERE merged < head UNION SELECT tail FROM m WHERE merged < tail) AS alone FROM m""")
         self.db.unregister("m")
         self.db.unregister("v")
-        self.letters = [""] * (max(ranks.values()) + 1)  # by id
-        for t, rank in ranks.items():
-            self.letters[rank] = t.decode("latin-1")
         self.young: dict[str, Piece] = {}
         self.old: dict[str, Piece] = {}
 
@@ -148,9 +149,9 @@ class Coder:
         self.db.register(name, pa.table(columns))
 
     def _start(self, pieces: list[bytes]) -> None:
-        ends = np.cumsum([0, *map(len, pieces)]).astype(np.int32)
-        toks = pa.ListArray.from_arrays(pa.array(ends), pa.array(self.single[np.frombuffer(b"".join(pieces), np.uint8)]))
-        self.table("start", piece=pa.array(np.arange(len(pieces), dtype=np.int32)), toks=toks)
+        toks = self.single[np.frombuffer(b"".join(pieces), np.uint8)]
+        piece = np.repeat(np.arange(len(pieces), dtype=np.int32), list(map(len, pieces)))
+        self.table("start", piece=pa.array(piece), pos=pa.array(np.arange(len(toks))), tok=pa.array(toks))
 
     def contract(self, pieces: list[bytes]) -> list[Piece]:
         """The pieces in the same order, encoded and decoded."""
@@ -161,8 +162,7 @@ class Coder:
             mine = len(p) * (len(p) + 1) // 2
             if mine > STATE_ROWS:
                 self._start([p])
-                toks = [r[0] for r in self.db.execute(CONTRACT_LONG).fetchall()]
-                out[i] = self._report(pa.table({"piece": pa.array([0], pa.int32()), "toks": pa.array([toks], pa.list_(pa.int32()))}))[0]
+                out[i] = self._report(self.db.sql(CONTRACT_LONG).to_arrow_table())[0]
                 continue
             if cost + mine > STATE_ROWS:
                 self._contract(pieces, group, out)
@@ -184,6 +184,10 @@ class Coder:
         self.db.unregister("settled")
         return list(map(Piece, *(got.column(c).to_pylist() for c in ("n", "shown", "letters"))))
 
+    def single_tokens(self, ids: list[int]) -> list[Piece]:
+        """Pieces of one token each, by their ids."""
+        return self._report(pa.table({"piece": pa.array(np.arange(len(ids), dtype=np.int32)), "pos": pa.array(np.arange(len(ids))), "tok": pa.array(ids, pa.int32())}))
+
     def lookup(self, distinct: list[str]) -> list[Piece]:
         out: list = [None] * len(distinct)
         new: list[int] = []
@@ -200,30 +204,60 @@ class Coder:
             out[i] = known
         whole = [self.ranks.get(b) for b in raw]
         parts = iter(self.contract([b for b, rank in zip(raw, whole, strict=True) if rank is None]))
+        tokens = iter(self.single_tokens([rank for rank in whole if rank is not None]))
         for i, b, rank in zip(new, raw, whole, strict=True):
-            out[i] = next(parts) if rank is None else Piece(1, str(rank), b.decode("latin-1"))
+            out[i] = next(parts if rank is None else tokens)
             if len(b) <= 64:
                 if len(self.young) >= YOUNG:
                     self.young.clear()
                 self.young[distinct[i]] = out[i]
         return out
 
-    def encode(self, texts: list[str | None]) -> tuple[list[Piece], list[list[int]]]:
-        """The distinct pieces, and each text as places in that list."""
-        place: dict[str, int] = {}
-        docs = [[place.setdefault(p, len(place)) for p in self.pattern.findall(t)] if t else [] for t in texts]
-        return self.lookup(list(place)), docs
-
-    def decode(self, letters: list[str], docs: list[list[int]]) -> list[bytes]:
-        """The bytes of each text, by ordered aggregation over the letters of its pieces."""
+    def slices(self, texts: list[str | None]):
+        """Lists of (place of the text, some of its pieces), GROUP_PIECES in all at most; a text's slices follow each other."""
+        held: list[tuple[int, list[str]]] = []
+        room = GROUP_PIECES
+        for i, t in enumerate(texts):
+            if not t:
+                continue
+            # a text of more characters than a group may have pieces is cut as it is read
+            rest = iter([self.pattern.findall(t)]) if len(t) <= GROUP_PIECES else self._cut(t)
+            for pieces in rest:
+                if len(pieces) > room and held:
+                    yield held
+                    held, room = [], GROUP_PIECES
+                held.append((i, pieces))
+                room -= len(pieces)
+        if held:
+            yield held
+
+    def _cut(self, text: str):
+        found = (m[0] for m in self.pattern.finditer(text))
+        while some := list(islice(found, GROUP_PIECES // 4)):
+            yield some
+
+    def encode(self, held: list[list[str]]) -> tuple[list[Piece], list[list[int]]]:
+        """The distinct pieces, and each list of pieces as places among them."""
+        place = {p: i for i, p in enumerate(dict.fromkeys(chain.from_iterable(held)))}
+        return self.lookup(list(place)), [list(map(place.__getitem__, x)) for x in held]
+
+    def decode(self, letters: pa.Array, docs: list[list[int]]) -> list[bytes]:
+        """The bytes of each list of places among pieces, by ordered aggregation over the letters of those pieces."""
         m = np.array(list(map(len, docs)), np.int64)
-        self.table("decoded", piece=pa.array(np.arange(len(letters), dtype=np.int32)), letters=pa.array(letters, pa.string()))
+        self.table("decoded", piece=pa.array(np.arange(len(letters), dtype=np.int32)), letters=letters)
         self.table("places", doc=pa.array(np.repeat(np.arange(len(docs), dtype=np.int32), m)), place=pa.array(np.arange(int(m.sum()))), piece=pa.array(list(chain.from_iterable(docs)), pa.int32()))
         out = [b""] * len(docs)
         for doc, joined in self.db.execute(DECODE_DOCUMENTS).fetchall():
             out[doc] = joined.encode("latin-1")
         return out
 
+    def all_letters(self) -> pa.Array:
+        """Of the vocabulary, by id; null for an id that it lacks."""
+        out: list[str | None] = [None] * (max(self.ranks.values()) + 1)
+        for tok, letters in self.db.execute("SELECT tok, letters FROM vocabulary").fetchall():
+            out[tok] = letters
+        return pa.array(out, pa.string())
+
 
 _coders: dict[tuple, Coder] = {}
 
@@ -251,8 +285,13 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
         coder = _coder(*shared.value)
 
         def step(batch: pa.RecordBatch):
-            pieces, places = coder.encode(batch.column(1).to_pylist())
-            yield batch_of(_key=batch.column(0), ids=pa.array([list(chain.from_iterable(pieces[p].ids for p in doc)) for doc in places], pa.list_(pa.int32())))
+            ids: list[list[int]] = [[] for _ in range(batch.num_rows)]
+            for held in coder.slices(batch.column(1).to_pylist()):
+                pieces, places = coder.encode([x for _, x in held])
+                numbers = [p.ids for p in pieces]
+                for (i, _), at in zip(held, places, strict=True):
+                    ids[i].extend(chain.from_iterable(map(numbers.__getitem__, at)))
+            yield batch_of(_key=batch.column(0), ids=pa.array(ids, pa.list_(pa.int32())))
 
         return step
 
@@ -261,15 +300,19 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
 
 
 def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", vocabulary: str | None = None, pattern: str | None = None) -> DataFrame:
-    """(key, bytes binary) of id arrays; each id is a piece of its own."""
+    """(key, bytes binary) of id arrays; each id is a piece of its own. An id that the vocabulary lacks raises ValueError."""
     shared = _shared(encoded.sparkSession, vocabulary, pattern)
 
     def make():
         coder = _coder(*shared.value)
+        letters = coder.all_letters()
+        known = set(coder.ranks.values())
 
         def step(batch: pa.RecordBatch):
             places = [x or [] for x in batch.column(1).to_pylist()]
-            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode(coder.letters, places), pa.binary()))
+            if strange := set(chain.from_iterable(places)) - known:
+                raise ValueError(f"no token has the id {min(strange, key=str)}")
+            yield batch_of(_key=batch.column(0), bytes=pa.array(coder.decode(letters, places), pa.binary()))
 
         return step
 
@@ -283,17 +326,22 @@ def digests(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary
 
     def run(batches):
         coder = _coder(*shared.value)
-        sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in regrouped(batches):
-            pieces, places = coder.encode(batch.column(1).to_pylist())
-            sizes, shown = [p.n for p in pieces], [p.shown for p in pieces]
+            n, shown, back = [0] * batch.num_rows, [hashlib.sha256() for _ in range(batch.num_rows)], [hashlib.sha256() for _ in range(batch.num_rows)]
+            for held in coder.slices(batch.column(1).to_pylist()):
+                pieces, places = coder.encode([x for _, x in held])
+                sizes, decimal = [p.n for p in pieces], [p.shown for p in pieces]
+                for (i, _), at, raw in zip(held, places, coder.decode(pa.array([p.letters for p in pieces], pa.string()), places), strict=True):
+                    shown[i].update((" " * (n[i] > 0) + " ".join(map(decimal.__getitem__, at))).encode())
+                    back[i].update(raw)
+                    n[i] += sum(map(sizes.__getitem__, at))
+                del held, pieces, places, sizes, decimal
             yield batch_of(
                 _key=batch.column(0),
-                n_tokens=pa.array([sum(map(sizes.__getitem__, doc)) for doc in places], pa.int64()),
-                ids_sha256=pa.array([sha(" ".join(map(shown.__getitem__, doc)).encode()) for doc in places], pa.string()),
-                decoded_sha256=pa.array([sha(b) for b in coder.decode([p.letters for p in pieces], places)], pa.string()),
+                n_tokens=pa.array(n, pa.int64()),
+                ids_sha256=pa.array([x.hexdigest() for x in shown], pa.string()),
+                decoded_sha256=pa.array([x.hexdigest() for x in back], pa.string()),
             )
-            del pieces, places, sizes, shown
         coder.rest()
 
     kind = docs.schema[key].dataType.simpleString()
