@@ -6,7 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphcarve.graph.model import Graph
-from graphcarve.session import cut_lineage, release
+from graphcarve.mining.components import star_roots
+from graphcarve.session import cut_lineage
 
 
 def parents(labels: DataFrame) -> DataFrame:
@@ -40,23 +41,12 @@ def capped(graph: Graph, labels: DataFrame, most: float) -> DataFrame:
     return split.join(names, same[0] & same[1] & same[2]).select(split.id, names.name.alias("label"))
 
 
-def split_disconnected(graph: Graph, labels: DataFrame, rounds: int = 50) -> DataFrame:
-    """Label groups cut into their connected components, by least ids spreading along inner edges."""
+def split_disconnected(graph: Graph, labels: DataFrame) -> DataFrame:
+    """Label groups cut into their connected components, by star contraction over the inner edges."""
     at = labels.select("id", "label")
-    ends = graph.edges.join(at.select(F.col("id").alias("src"), F.col("label").alias("ls")), "src").join(at.select(F.col("id").alias("dst"), F.col("label").alias("ld")), "dst")
-    inner = cut_lineage(ends.where("ls = ld").select("src", "dst"), "inner-edges")
-    names = at.select("id", F.col("id").alias("label"))
-    for i in range(rounds):
-        least = inner.join(names.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.min("label").alias("near"))
-        after = cut_lineage(names.join(least, "id", "left").select("id", F.least("label", F.coalesce("near", "label")).alias("label"), F.col("label").alias("was")), f"inner-{i}")
-        done = not after.where("label <> was").limit(1).count()
-        release(names)
-        names = after.select("id", "label")
-        names.graphcarve_path = after.graphcarve_path
-        if done:
-            break
-    release(inner)
-    return names
+    ends = graph.edges.where("src > dst").join(at.select(F.col("id").alias("src"), F.col("label").alias("ls")), "src").join(at.select(F.col("id").alias("dst"), F.col("label").alias("ld")), "dst")
+    roots = star_roots(ends.where("ls = ld").select(F.col("src").alias("a"), F.col("dst").alias("b")))
+    return cut_lineage(at.join(roots.withColumnRenamed("node", "id"), "id", "left").select("id", F.coalesce("root", "id").alias("label")), "inner-components")
 
 
 def dense_subgraphs(graph: Graph, labels: DataFrame) -> DataFrame:

@@ -27,17 +27,28 @@ def local_session(cores: str = "*", shuffle_partitions: int = 8, name: str = "gr
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, which all machines see; a folder of our own only where it is unset."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/graphcarve-shared-{os.getuid()}").rstrip("/")
+    """spark.checkpoint.dir, which all machines see. A folder of our own only where that is unset and all runs in this one process: on a cluster each executor would write to its own disk."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        folder = f"file://{tempfile.gettempdir()}/graphcarve-shared-{os.getuid()}"
+    return folder.rstrip("/")
 
 
-def cut_lineage(df: DataFrame, name: str) -> DataFrame:
-    """The rows as Parquet in the shared folder: a long loop restarts from here, and lost executors cost nothing."""
-    spark = df.sparkSession
+def new_path(spark: SparkSession, name: str) -> str:
+    """A fresh path in the shared folder, removed when the driver ends."""
     if not _paths:
         atexit.register(_remove_all)
     path = f"{shared_folder(spark)}/graphcarve/{name}-{uuid.uuid4().hex}"
     _paths.append((spark, path))
+    return path
+
+
+def cut_lineage(df: DataFrame, name: str) -> DataFrame:
+    """The rows as Parquet in the shared folder: a long loop restarts from here, and lost executors cost nothing."""
+    spark = df.sparkSession
+    path = new_path(spark, name)
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.graphcarve_path = path
