@@ -2,10 +2,7 @@
 
 from __future__ import annotations
 
-import atexit
 import os
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 from pathlib import Path
 
@@ -13,6 +10,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphcarve.session import cut_lineage as written
+from graphcarve.session import new_path
+from graphcarve.session import release as drop_written
+
+__all__ = ["batch_of", "documents", "drop_written", "id_crc", "map_batches", "new_path", "tune", "words", "written"]
+
 #: A word is a run of characters other than ASCII white space; Java, RE2 and bytes.split() agree on it.
 SPACE = r"[\x20\x09-\x0D]+"
 WORD = r"[^\x20\x09-\x0D]+"
@@ -20,8 +23,6 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Rows in an Arrow batch sent to Python, so that a batch of long texts fits a worker.
 BATCH_ROWS = 256
 
-_tables: list[tuple[SparkSession, str]] = []
-
 
 def documents(spark: SparkSession, sf_dir: str, name: str = "documents") -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -52,50 +53,6 @@ def id_crc(column: str = "doc_id") -> Column:
     return F.crc32(F.col(column).cast("string"))
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that all machines see: spark.checkpoint.dir; one of our own only where that is unset, as in tests."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = f"file://{tempfile.gettempdir()}/graphcarve-shared-{os.getuid()}"
-    return folder.rstrip("/")
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    target = spark._jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    """A fresh path in the shared folder, removed when the driver ends."""
-    if not _tables:
-        atexit.register(_remove_all)
-    path = f"{shared_folder(spark)}/graphcarve/{name}-{uuid.uuid4().hex}"
-    _tables.append((spark, path))
-    return path
-
-
-def _remove_all() -> None:
-    for spark, path in _tables:
-        try:
-            remove(spark, path)
-        except Exception:  # the session has gone: its folder is the cluster's to clean
-            return
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Cuts lineage: the rows as a Parquet table in the shared folder, which survives lost executors."""
-    spark = df.sparkSession
-    path = new_path(spark, name)
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out.graphcarve_path = path
-    return out
-
-
-def drop_written(df: DataFrame) -> None:
-    remove(df.sparkSession, df.graphcarve_path)
-
-
 def map_batches(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], Iterable[pa.RecordBatch]]], schema: str) -> DataFrame:
     """mapInArrow with per-task state: make() runs once a task and returns what turns a batch into batches."""
 

@@ -1,28 +1,36 @@
-"""SimHash near-duplicates by whole-value Hamming balls.
-
-This departs from multi-index hashing: no table is kept for each segment. Fingerprints are computed once and reduced to the distinct ones. The ball of
-radius 1 around the whole fingerprint is enumerated, and its values are looked up against the same keys of all other
-fingerprints: two fingerprints meet in a key exactly if they differ in at most two bits. A key can hold no more than 65 fingerprints, however
-large a group of near copies is, so no bucket grows with the data; links run along the sorted members of a key and the
-complete distance of each is verified. Groups are connected components by alternating star contraction, with each round written
-to the shared folder.
-
-Defined cases: a null or empty text has fingerprint zero and is linked like any other; a text of fewer words than a shingle is one shingle;
-repeated rows are members of the same component; a null id is kept and never names a component unless no other id is there; an empty
-table gives an empty result; other columns are not read.
+"""SimHash near-duplicates by multi-index hashing.
+
+Fingerprints are computed once and reduced to the distinct ones. A fingerprint is cut into segments, each with a table of its own, keyed by the segment's number and value. Two fingerprints within the
+radius differ little in at least one segment, so the small Hamming ball around each segment's value is enumerated, its keys fetch the members of that segment's table, and complete
+distances are verified. Ball radii follow the pigeonhole principle: with radius = q * segments + rest, q in the first rest + 1 segments and q - 1 in the others (none below zero).
+
+A segment value can be hot: texts from one template share a half of their bits. Keys that more than HOT fingerprints look up are not joined, since their matches grow with the square. All fingerprints that look up
+such a key meet instead at the keys of small balls around their whole value, which hold a bounded number of members whatever the corpus is: a pair within the radius has a value that is
+radius div 2 from one end and the rest from the other, and all that meet there are linked through the least of the near ones. No link between groups is lost, and no bucket costs a square.
+
+Groups are connected components by star contraction, with each round written to the shared folder.
+
+Defined cases: a null or empty text has fingerprint zero and is linked like any other; a text of fewer words than a shingle is one shingle; texts of any length are hashed whole, in blocks; ties in a
+bit's vote give 0; repeated rows are members of the same component; a null id is kept and never names a component unless no other id is there; an empty table gives an empty result; other
+columns are not read.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphcarve.llm.common import batch_of, documents, drop_written, map_batches, tune, written
+from graphcarve.llm.common import batch_of, documents, map_batches, tune, written
+from graphcarve.mining.components import star_roots
 
 SHINGLE, SEED, BITS, SEGMENTS, RADIUS = 3, 42, 64, 2, 2
+#: Fingerprints that may look up a key of a segment's table, and keys that a ball may have.
+HOT, MOST_KEYS = 64, 3000
 #: Shingles whose bits are unpacked at once.
 BLOCK = 1 << 16
 
@@ -61,52 +69,75 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", shing
     return map_batches(docs.select(F.col(key).alias("_key"), text), make, f"_key {kind}, fp long").withColumnRenamed("_key", key)
 
 
-def ball_keys(fp: str = "fp", bits: int = BITS, segments: int = SEGMENTS) -> F.Column:
-    """The fingerprint, and it with one bit of one segment changed, for all segments."""
-    width = bits // segments
-    balls = [F.transform(F.sequence(F.lit(s * width), F.lit((s + 1) * width - 1)), lambda i: F.col(fp).bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), i))) for s in range(segments)]
-    return F.concat(F.array(F.col(fp)), *balls)
-
-
-def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """(a, b): neighbours in the sorted member list of each key, by complete distance. Balls of radius 1 on both sides cover RADIUS bits and no more."""
-    if radius > RADIUS:
-        raise ValueError(f"the balls cover {RADIUS} bits, not {radius}")
-    keyed = distinct.select("fp", F.explode(ball_keys()).alias("key"))
-    before = F.lag("fp").over(Window.partitionBy("key").orderBy("fp"))
-    pairs = keyed.select(before.alias("a"), F.col("fp").alias("b")).where(F.col("a").isNotNull())
-    return pairs.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius).distinct()
-
-
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, root) of all nodes that have a link, root the least node of the component. Large-star and small-star rounds until nothing changes."""
-    edges, owned = written(edges.select("a", "b"), "links"), True
-    for _ in range(rounds):
-        both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
-        large = written(large.distinct(), "links-large")
-        # each row now points from a larger node to a smaller one
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where(F.col("a") != F.col("b"))
-        after = written(small.unionByName(low.select("a", F.col("m").alias("b"))).distinct(), "links-small")
-        changed = after.exceptAll(edges).limit(1).count() or edges.exceptAll(after).limit(1).count()
-        drop_written(edges)
-        drop_written(large)
-        edges = after
-        if not changed:
-            break
-    else:
-        raise RuntimeError("components did not settle")
-    nodes = edges.select(F.col("a").alias("node"), F.col("b").alias("root"))
-    return nodes.unionByName(edges.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
+def ball(width: int, radius: int) -> list[int]:
+    """What to change in a value of so many bits: all masks of at most `radius` bits, as signed longs."""
+    masks = (sum(1 << i for i in bits) for r in range(radius + 1) for bits in combinations(range(width), r))
+    return [m - (1 << 64) if m >> 63 else m for m in masks]
+
+
+def masks(width: int, radius: int) -> Column:
+    """The ball as a constant array: parsed from one literal, which the optimizer folds, since thousands of literals make a plan too deep."""
+    return F.transform(F.split(F.lit(" ".join(map(str, ball(width, radius)))), " "), lambda m: m.cast("long"))
+
+
+def plan(bits: int, segments: int, radius: int) -> list[tuple[int, int, int | None]]:
+    """(shift, width, ball radius or None) of each segment."""
+    if not 1 <= segments <= bits or radius < 0:
+        raise ValueError(f"{segments} segments of {bits} bits, radius {radius}")
+    edges = [bits * i // segments for i in range(segments + 1)]
+    q, rest = divmod(radius, segments)
+    return [(a, b - a, q if i <= rest else q - 1 if q else None) for i, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
+
+
+def keys(fp: Column, parts: list[tuple[int, int, int | None]], balls: bool) -> Column:
+    """Array of (segment, value): the fingerprint's places in the tables or, with `balls`, those that it looks up."""
+    out = []
+    for i, (shift, width, radius) in enumerate(parts):
+        if radius is None:
+            continue
+        value = F.shiftrightunsigned(fp, shift).bitwiseAND(F.lit(-1 if width == 64 else (1 << width) - 1).cast("long"))
+        out.append(F.transform(masks(width, radius if balls else 0), changed(i, value)))
+    return F.concat(*out)
+
+
+def changed(segment: int, value: Column):
+    return lambda mask: F.struct(F.lit(segment).alias("segment"), value.bitwiseXOR(mask).alias("value"))
+
+
+def links(distinct: DataFrame, radius: int = RADIUS, segments: int = SEGMENTS, bits: int = BITS, hot: int = HOT) -> DataFrame:
+    """(a, b), a < b: pairs of distinct fingerprints within the radius. All of them but for hot keys, whose fingerprints are linked through others to the same components."""
+    parts = plan(bits, segments, radius)
+    if max(len(ball(w, r)) for _, w, r in [*parts, (0, bits, radius - radius // 2)] if r is not None) > MOST_KEYS:
+        raise ValueError(f"a ball has more than {MOST_KEYS} keys: use more segments or a smaller radius")
+    fps = distinct.select("fp")
+    tables = fps.select("fp", F.explode(keys(F.col("fp"), parts, False)).alias("k")).select("k.*", F.col("fp").alias("b"))
+    held = tables.select("segment", "value").distinct()
+    looked = fps.select("fp", F.explode(keys(F.col("fp"), parts, True)).alias("k")).select("k.*", F.col("fp").alias("a"))
+    looked = written(looked.join(held, ["segment", "value"], "left_semi"), "simhash-looked-up")
+    crowded = written(looked.groupBy("segment", "value").count().where(F.col("count") > hot).select("segment", "value"), "simhash-hot")
+    some_hot = crowded.limit(1).count() > 0
+    cold = looked.join(crowded, ["segment", "value"], "left_anti") if some_hot else looked
+    met = cold.join(tables, ["segment", "value"]).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    found = met.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius).distinct()
+    if some_hot:
+        found = found.unionByName(whole_links(looked.join(crowded, ["segment", "value"], "left_semi").select(F.col("a").alias("fp")).distinct(), radius, bits)).distinct()
+    return found
+
+
+def whole_links(fps: DataFrame, radius: int, bits: int = BITS) -> DataFrame:
+    """(a, b), a < b, verified: those that meet at a value within radius div 2 of one and the rest of the radius of the other, each linked to the least near one."""
+    near, far = radius // 2, radius - radius // 2
+    around = lambda r: fps.select("fp", F.explode(F.transform(masks(bits, r), lambda m: F.col("fp").bitwiseXOR(m))).alias("key"))
+    least = around(near).groupBy("key").agg(F.min("fp").alias("m"))
+    met = around(far).join(least, "key").where("fp <> m").select(F.least("fp", "m").alias("a"), F.greatest("fp", "m").alias("b"))
+    return met.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius).distinct()
 
 
 def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """(key, fp, component_id) of every row."""
     fps = written(fingerprints(docs, key, text, shingle), "fingerprints")
     distinct = written(fps.groupBy("fp").agg(F.min(key).alias("least")), "fingerprints-distinct")
-    roots = components(links(distinct))
+    roots = star_roots(links(distinct))
     rooted = distinct.join(roots, distinct.fp == roots.node, "left").select(distinct.fp, "least", F.coalesce("root", distinct.fp).alias("root"))
     named = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     by_fp = written(rooted.join(named, "root").select("fp", "component_id"), "fingerprint-classes")
@@ -115,13 +146,11 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: i
 
 def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """One row of each component: that of the least id, with its own columns. Of rows that repeat that id, one; rows without an id by themselves stay once a component."""
-    spark = docs.sparkSession
     # A row number that is stable because it is written before it is used.
     numbered = written(docs.select(F.monotonically_increasing_id().alias("_row"), F.struct(*[docs[c] for c in docs.columns]).alias("_doc")), "dedup-rows")
     ids = numbered.select("_row", F.col("_doc")[key].alias("_id"), F.col("_doc")[text].alias("_text"))
     fps = classes(ids.select(F.struct(F.col("_id").isNull().alias("none"), "_id", "_row").alias("_k"), "_text"), "_k", "_text", shingle)
     stay = fps.where(F.col("_k") == F.col("component_id")).select(F.col("_k")["_row"].alias("_row"))
-    del spark
     return numbered.join(stay, "_row", "left_semi").select("_doc.*")
 
 
