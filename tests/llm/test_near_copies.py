@@ -60,6 +60,45 @@ def test_awkward_rows(awkward, nothing):
     assert near_copies.dedup(nothing).count() == 0
 
 
-def test_links_refuse_what_the_balls_do_not_cover(spark):
-    with pytest.raises(ValueError, match="cover 2 bits"):
-        simhash.links(spark.createDataFrame([(0,), (7,)], "fp long"), radius=3)
+def signed(x):
+    return x - (1 << 64) if x >> 63 else x
+
+
+def grouped(nodes, pairs):
+    at = {x: x for x in nodes}
+
+    def root(x):
+        while at[x] != x:
+            x = at[x]
+        return x
+
+    for a, b in pairs:
+        x, y = sorted((root(a), root(b)))
+        at[y] = x
+    return [root(x) for x in nodes]
+
+
+@pytest.mark.parametrize("radius,segments", [(0, 4), (1, 2), (2, 1), (2, 2), (2, 3), (2, 8), (3, 2), (4, 4)])
+def test_links_of_all_pairs(spark, radius, segments):
+    """Complete without hot keys; with them (a template's half in 150 fingerprints) the same groups, and no link that isn't one."""
+    draw = np.random.default_rng(radius * 10 + segments)
+    fps = {0, 1, 3, 7, (1 << 64) - 1}
+    for _ in range(15):
+        f = int(draw.integers(0, 1 << 63)) * 2 + 1
+        fps |= {f ^ sum(1 << int(b) for b in draw.choice(64, int(draw.integers(0, 6)), replace=False)) for _ in range(12)}
+    fps |= {(0xABCD1234 << 32) + int(draw.integers(0, 1 << 32)) for _ in range(150)}
+    fps = sorted(map(signed, fps))
+    frame = spark.createDataFrame([(x,) for x in fps], "fp long")
+    want = {(a, b) for i, b in enumerate(fps) for a in fps[:i] if ((a ^ b) % (1 << 64)).bit_count() <= radius}
+    for hot in (8, 10_000):
+        got = {(r["a"], r["b"]) for r in simhash.links(frame, radius, segments, hot=hot).collect()}
+        assert got <= want and grouped(fps, got) == grouped(fps, want)
+    assert got == want
+
+
+def test_links_refuse_balls_that_are_too_large(spark):
+    frame = spark.createDataFrame([(0,), (7,)], "fp long")
+    with pytest.raises(ValueError, match="more segments"):
+        simhash.links(frame, radius=9, segments=2)
+    with pytest.raises(ValueError, match="segments of 64 bits"):
+        simhash.links(frame, segments=0)

@@ -1,17 +1,22 @@
 """Quality rules, media, BPE, SimHash and mixing against brute force and SQL."""
 
 import hashlib
+import io
+import struct
 import zlib
 from collections import Counter
 from fractions import Fraction
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.errors import PythonException
 
 from graphcarve.llm import byte_bpe, media, mixing, quality_rules, simhash
+from graphcarve.mining.components import star_roots
 from graphcarve.plans.inspect import exchanges, python_nodes, read_columns
 
 from .test_helpers import rows_by_id, text_of
@@ -79,6 +84,73 @@ def test_other_formats():
         media.decode(b"GIF89a")
 
 
+@pytest.mark.parametrize(
+    "data",
+    [
+        b"P2\n1 1\n65535\n70000", b"P2\n99999999 99999999\n255\n1", b"P5\n0 0\n255\n", b"P5\n4 4\n255\nabc", b"P5\n1 1\n9\n\xff", b"P2\n1 1\n255\n-1", b"P6", b"P5\n1", b"BM", b"BM" + bytes(60),
+        b"P2\n1 1\n99999999999999999999\n1", b"P3\n1 1\n255\n1 x 3", media.encode_bmp(np.zeros((3, 3), np.uint8))[:-5],
+    ],
+)
+def test_damaged_images_are_errors_and_not_crashes(data):
+    with pytest.raises(ValueError):
+        media.decode(data)
+
+
+def bmp(cols, rows, depth, packed, palette, body):
+    head = struct.pack("<2sIHHIIiiHHIIiiII", b"BM", 54 + len(palette) + len(body), 0, 0, 54 + len(palette), 40, cols, rows, 1, depth, packed, len(body), 0, 0, len(palette) // 4 if depth <= 8 else 0, 0)
+    return head + palette + body
+
+
+def test_bmp_palettes_and_masks():
+    colours = bytes([1, 2, 3, 0, 4, 5, 6, 0])
+    assert media.decode(bmp(2, -1, 1, 0, colours, bytes([0b01000000, 0, 0, 0]))).tolist() == [[[3, 2, 1], [6, 5, 4]]]
+    with pytest.raises(ValueError):
+        media.decode(bmp(1, 1, 8, 0, colours, bytes([9, 0, 0, 0])))  # no such entry of the palette
+    masks = struct.pack("<III", 0xFF0000, 0xFF00, 0xFF)
+    assert media.decode(bmp(1, 1, 32, 3, masks, bytes([10, 20, 30, 0]))).tolist() == [[[30, 20, 10]]]
+    swapped = struct.pack("<III", 0xFF, 0xFF00, 0xFF0000)
+    assert media.decode(bmp(1, 1, 32, 3, swapped, bytes([10, 20, 30, 0]))).tolist() == [[[10, 20, 30]]]
+    assert media.decode(bmp(1, 1, 16, 3, struct.pack("<III", 0xF800, 0x07E0, 0x001F), struct.pack("<HH", 0xF81F, 0))).tolist() == [[[255, 0, 255]]]
+
+
+def test_tiles_are_scaled_by_the_greatest_sample():
+    deep = b"P5\n2 2\n65535\n" + np.full(4, 40_000, ">u2").tobytes()
+    flat = b"P2\n2 2\n15\n15 15 15 15"
+    for data, want in ((deep, 156), (flat, 255)):
+        pixels, top = media.decode_with_top(data)
+        assert (np.load(io.BytesIO(media.npy_tile(pixels, (2, 2), top))) == want).all()
+
+
+def test_media_of_documents_by_brute_force(spark, docs):
+    """Every column of the query against what the formats say, from the texts."""
+    texts = {r["doc_id"]: r["text"] for r in docs.select("doc_id", "text").collect()}
+    sha = lambda x: hashlib.sha256(x).hexdigest()
+    for r in media.round_trip(docs).collect():
+        raw = (texts[r["doc_id"]] or "").encode()
+        payload = raw + bytes(-len(raw) % 64 if raw else 64)
+        stored = b"P5\n64 %d\n255\n" % (len(payload) // 64) + payload
+        assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(payload), sha(payload), zlib.crc32(payload[-64:]))
+        assert (r["media_bytes"], r["media_sha256"]) == (len(stored), sha(stored))
+        x = np.frombuffer(payload, np.uint8).reshape(-1, 64).astype(float)
+        small = mean_cells(x, 8, 9)
+        assert r["feature"] == f"{int(''.join('01'[int(b > a)] for row in np.round(small, 6) for a, b in zip(row, row[1:], strict=False)), 2):016x}"
+        tile = np.round(np.round(mean_cells(x, 32, 32), 6)).astype(np.uint8)
+        assert r["tile_sha256"] == sha(media.npy(tile))
+
+
+def mean_cells(x, rows, cols):
+    """Area means by overlap weights, a matrix product a side."""
+    side = lambda n, k: np.array([[max(0.0, min(i + 1, (c + 1) * n / k) - max(i, c * n / k)) for i in range(n)] for c in range(k)])
+    return side(x.shape[0], rows) @ x @ side(x.shape[1], cols).T / ((x.shape[0] / rows) * (x.shape[1] / cols))
+
+
+def test_stored_media_hold_the_tiles(awkward):
+    for r in media.store(awkward).collect():
+        tile = np.load(io.BytesIO(bytes(r["tile"])))
+        assert tile.shape == media.TILE and tile.dtype == np.uint8
+        assert media.decode(bytes(r["media"])).size >= 64
+
+
 def test_area_resize_is_the_mean_of_cells():
     x = np.random.default_rng(3).integers(0, 256, (12, 20)).astype(float)
     want = x.reshape(4, 3, 5, 4).mean(axis=(1, 3))
@@ -91,8 +163,6 @@ def test_tiles(spark, tmp_path):
     images = spark.createDataFrame([(1, bytearray(good)), (2, bytearray(bad)), (3, None)], "id long, content binary")
     media.write_tiles(images, str(tmp_path / "tiles"), "id", "content")
     got = rows_by_id(spark.read.parquet(str(tmp_path / "tiles")), "id")
-    import io
-
     assert np.load(io.BytesIO(bytes(got[1]["tile"]))).shape == media.TILE
     assert got[1]["dhash"] == "ff" * 8
     assert got[2]["tile"] is None and got[2]["error"] and got[3]["error"]
@@ -133,16 +203,56 @@ def coder(reference):
 @settings(max_examples=60, deadline=None)
 @given(st.text(max_size=80))
 def test_bpe_of_any_text(coder, reference, text):
-    pieces, places = coder.encode([text])
-    assert [i for p in places[0] for i in pieces[p].ids] == reference[1].encode_ordinary(text)
-    assert coder.decode([p.letters for p in pieces], places) == [text.encode("utf-8", "surrogatepass")]
+    ids, back = coded(coder, text)
+    assert ids == reference[1].encode_ordinary(text)
+    assert back == text.encode("utf-8", "surrogatepass")
+
+
+def coded(coder, text):
+    ids, back = [], b""
+    for held in coder.slices([text]):
+        pieces, places = coder.encode([x for _, x in held])
+        ids += [i for at in places for p in at for i in pieces[p].ids]
+        back += b"".join(coder.decode(pa.array([p.letters for p in pieces], pa.string()), places))
+    return ids, back
 
 
-def test_bpe_of_a_long_piece(coder, reference, monkeypatch):
+@pytest.mark.parametrize("piece", ["abcabcxyzq" * 30, "a" * 301, "aab" * 100, "etaoinshrdlu" * 40, " " * 500, "日本語" * 60])
+def test_bpe_of_a_long_piece(reference, monkeypatch, piece):
     monkeypatch.setattr(byte_bpe, "STATE_ROWS", 100)
-    text = "abcabcxyzq" * 30
-    pieces, places = coder.encode([text + "!"])
-    assert [i for p in places[0] for i in pieces[p].ids] == reference[1].encode_ordinary(text + "!")
+    ids, back = coded(byte_bpe.Coder(reference[0], byte_bpe.default_pattern()), piece + "!")
+    assert ids == reference[1].encode_ordinary(piece + "!") and back.decode() == piece + "!"
+
+
+def test_bpe_of_a_long_text_in_slices(reference, monkeypatch):
+    monkeypatch.setattr(byte_bpe, "GROUP_PIECES", 40)
+    text = "One text, cut in slices; it's much longer than a group may be. " * 20
+    ids, back = coded(byte_bpe.Coder(reference[0], byte_bpe.default_pattern()), text)
+    assert ids == reference[1].encode_ordinary(text) and back.decode() == text
+
+
+def test_bpe_decodes_ids_and_not_texts(reference):
+    """A vocabulary with other letters for an id shows in what is decoded, also of pieces that are one token."""
+    coder = byte_bpe.Coder(reference[0], byte_bpe.default_pattern())
+    rank = reference[0][b"hello"] if b"hello" in reference[0] else reference[0][b"the"]
+    word = next(t for t, r in reference[0].items() if r == rank).decode()
+    coder.db.execute(f"UPDATE vocabulary SET letters = '?' WHERE tok = {rank}")
+    assert coded(coder, word)[1] == b"?"
+
+
+def test_bpe_on_documents(spark, docs, reference):
+    rows = docs.select("doc_id", "text").collect()
+    got = rows_by_id(byte_bpe.digests(docs))
+    for r in rows:
+        ids = reference[1].encode_ordinary(r["text"] or "")
+        assert got[r["doc_id"]]["n_tokens"] == len(ids)
+        assert got[r["doc_id"]]["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
+        assert got[r["doc_id"]]["decoded_sha256"] == hashlib.sha256((r["text"] or "").encode()).hexdigest()
+
+
+def test_bpe_refuses_unknown_ids(spark):
+    with pytest.raises(PythonException, match="no token has the id"):
+        byte_bpe.decode(spark.createDataFrame([(1, [3, 9_999_999])], "doc_id long, ids array<int>")).collect()
 
 
 def brute_fingerprint(text, shingle=3):
@@ -199,7 +309,7 @@ def test_links_of_random_balls(spark):
                 f ^= 1 << int(b)
     signed = [x - 2**64 if x >= 2**63 else x for x in fps]
     distinct = spark.createDataFrame([(x,) for x in set(signed)], "fp long")
-    roots = {r["node"]: r["root"] for r in simhash.components(simhash.links(distinct)).collect()}
+    roots = {r["node"]: r["root"] for r in star_roots(simhash.links(distinct)).collect()}
     want = brute_components(list(range(len(fps))), fps)
     got = [roots.get(x, x) for x in signed]
     for i in range(len(fps)):
