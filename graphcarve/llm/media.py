@@ -154,7 +154,7 @@ def difference_hash(pixels: np.ndarray) -> str:
 
 def npy(tile: np.ndarray) -> bytes:
     out = io.BytesIO()
-    np.save(out, tile, allow_pickle=False)
+    np.save(out, np.ascontiguousarray(tile), allow_pickle=False)
     return out.getvalue()
 
 
