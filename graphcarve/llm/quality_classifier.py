@@ -4,7 +4,7 @@ Each class has a mean and a covariance, shrunk towards the pooled covariance and
 logistic of a calibrated difference of Gaussian log densities, from Mahalanobis distances by Cholesky factors that are computed once
 and kept in the model.
 
-Defined cases: null and empty texts have the statistics of a text without words and are scored like any other; repeated rows are scored
+Defined cases: null and empty texts have the statistics of a text without words and are scored like any other; texts of any length are measured whole; a score of exactly the threshold is kept; repeated rows are scored
 each on its own; without labels of both classes every score is the smoothed share of good rows; other columns are not read.
 """
 

@@ -4,7 +4,9 @@ A document is a bag of sentences; only documents carry labels. A sentence's prob
 holds; the document's is their noisy-or, 1 - prod(1 - p). The likelihood of the document labels trains the sentence model, which then
 also locates offending sentences.
 
-Defined cases: null and empty texts are one empty sentence; repeated rows are scored each on its own; without labels of both classes every
+The model has at most CANDIDATES weights, those of the features that mark toxic documents of the sample best; it is fitted to the bounded sample of `labelled`.
+
+Defined cases: null and empty texts are one empty sentence; texts and words of any length are scored whole; features of equal gain are taken in their order as text; repeated rows are scored each on its own; without labels of both classes every
 score is the smoothed share of toxic rows; an empty table gives an empty result; other columns are not read.
 """
 
@@ -50,7 +52,9 @@ class Model:
         if got is None:
             if len(self._seen) >= REMEMBERED:
                 self._seen.clear()
-            got = self._seen[word] = sum(self.weights.get(f, 0.0) for f in features(word)) if len(word) <= 64 else 0.0
+            got = sum(self.weights.get(f, 0.0) for f in features(word))
+            if len(word) <= 64:  # longer ones are weighed anew each time
+                self._seen[word] = got
         return got
 
     def sentences(self, text: str | None) -> list[tuple[str, float]]:
@@ -81,7 +85,7 @@ def candidates(texts: DataFrame, n: int = CANDIDATES) -> list[str]:
         def step(batch: pa.RecordBatch):
             seen: dict[str, list[int]] = {}
             for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                for f in {f for w in set(LETTERS.findall(text.lower())) if len(w) <= 64 for f in features(w)}:
+                for f in {f for w in set(LETTERS.findall(text.lower())) for f in features(w)}:
                     seen.setdefault(f, [0, 0])[y] += 1
             yield batch_of(f=pa.array(list(seen), pa.string()), n0=pa.array([v[0] for v in seen.values()], pa.int64()), n1=pa.array([v[1] for v in seen.values()], pa.int64()))
 
@@ -104,7 +108,7 @@ def bags(texts: DataFrame, names: list[str]) -> tuple[np.ndarray, ...]:
         def step(batch: pa.RecordBatch):
             ys, plain, held = [], [], []
             for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = [[place[f] for w in LETTERS.findall(s) if len(w) <= 64 for f in features(w) if f in place] for s in SENTENCE.split(text.lower())]
+                found = [[place[f] for w in LETTERS.findall(s) for f in features(w) if f in place] for s in SENTENCE.split(text.lower())]
                 ys.append(y)
                 plain.append(sum(not x for x in found))
                 held.append([x for x in found if x])
