@@ -33,6 +33,7 @@ from graphcarve.mining.triangles import triangle_count
 from graphcarve.operators import joins, tables
 from graphcarve.plans import experiments
 from graphcarve.plans.oracle import CUT, ENDS, PAIRS, TRIANGLES, factors_ctes, graph_ctes, hash_parts, parent_ctes, part_cut_body, range_parts, ring_sql, round_ctes, statement
+from graphcarve.session import cut_lineage
 from graphcarve.sources.tables import load_table
 from graphcarve.specs import CarveSpec, CoarsenSpec
 from graphcarve.streaming import ingest
@@ -60,10 +61,12 @@ def on(g: str, f: Callable[[Graph], DataFrame]) -> Query:
 
 
 def unrolled(graph: Graph, rounds: int, update: str = "alternating", mode: str = "sender") -> DataFrame:
-    """(id, label) after so many rounds, as one plan."""
-    fixed, labels = factors(graph, mode, True, SCALE), initial_labels(graph)
+    """(id, label) after so many rounds; a round reads the labels twice, so those between rounds are written."""
+    fixed, labels = cut_lineage(factors(graph, mode, True, SCALE), "factors") if rounds > 1 else factors(graph, mode, True, SCALE), initial_labels(graph)
     for t in range(1, rounds + 1):
         labels = propagate_round(labels, fixed, t, "keep", update).select("id", "label")
+        if t < rounds:
+            labels = cut_lineage(labels, "labels")
     return labels
 
 
