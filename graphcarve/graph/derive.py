@@ -71,10 +71,13 @@ def customer_supplier(spark: SparkSession, sf_dir: str) -> Graph:
 
 
 def user_handoff(spark: SparkSession, sf_dir: str) -> Graph:
-    """Users of events that follow each other within a day; days are the window's groups, so no task holds the whole table."""
-    e = load_table(spark, sf_dir, "events").select("user_id", "ts", "event_id")
-    w = Window.partitionBy(F.to_date("ts")).orderBy("ts", "event_id")
-    return graph_from(e.select(F.col("user_id").alias("u"), F.lead("user_id").over(w).alias("v")), vertices=e.select(F.col("user_id").alias("id")))
+    """Users of events that follow each other; days are the window's groups, so no task holds the whole table, and the last event of a day meets the first of the next day that has any."""
+    e = load_table(spark, sf_dir, "events").select("user_id", "ts", "event_id").withColumn("day", F.to_date("ts"))
+    inside = e.select(F.col("user_id").alias("u"), F.lead("user_id").over(Window.partitionBy("day").orderBy("ts", "event_id")).alias("v"))
+    at = F.struct("ts", "event_id")
+    days = e.groupBy("day").agg(F.min_by("user_id", at).alias("first"), F.max_by("user_id", at).alias("last"))  # one row a day
+    across = days.select(F.col("last").alias("u"), F.lead("first").over(Window.orderBy("day")).alias("v"))
+    return graph_from(inside.unionByName(across), vertices=e.select(F.col("user_id").alias("id")))
 
 
 def user_key(spark: SparkSession, sf_dir: str) -> Graph:

@@ -39,6 +39,10 @@ ALGORITHMS = {
 }
 
 
+X1_GRAPHS = ["nation_trade", "customer_ring", "customer_ring_wired", "order_part", "user_handoff", "page_links", "vector_knn", "near_copy", "turn_chain", "ring", "ring_shortcut", "attachment", "attachment_triads"]
+X1_ALGORITHMS = ["carve", "hash", "range", "multilevel", "spectral_refined", "spectral", "stream", "labels"]
+
+
 def order_ids(spark: SparkSession, sf_dir: str) -> int:
     """Generated graphs have as many vertices as there are orders, so they grow with the tables."""
     return load_table(spark, sf_dir, "orders").count()
@@ -68,9 +72,9 @@ ROW = "fraction double, snc double, imbalance double, messages long, combined lo
 
 def x1_quality(spark: SparkSession, sf_dir: str, graphs: list[str] | None = None, algos: list[str] | None = None, k: int = 4, alpha: float = 0.01) -> DataFrame:
     rows = []
-    for name in graphs or ["customer_ring", "customer_ring_wired", "order_part", "ring", "attachment"]:
+    for name in graphs or X1_GRAPHS:
         g = load_graph(spark, sf_dir, name)
-        for algo in algos or ["carve", "hash", "range", "multilevel", "spectral_refined", "stream", "labels"]:
+        for algo in algos or X1_ALGORITHMS:
             rows.append((name, algo, k, *measured(g, k, lambda g=g, algo=algo: ALGORITHMS[algo](g, k, alpha))))
     return spark.createDataFrame(rows, f"graph string, algorithm string, k int, {ROW}")
 

@@ -4,6 +4,7 @@ directions, x(id) the vertices."""
 from __future__ import annotations
 
 from graphcarve.functions.hashing import coin_sql, mix_sql, spread_sql
+from graphcarve.graph.derive import HUB_IDS
 
 LI = "lineitem JOIN orders ON l_orderkey = o_orderkey"
 
@@ -26,10 +27,17 @@ PAIRS = {
     "copurchase": _pairs("l.l_partkey", "r.l_partkey", "(SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) l JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) r ON l.l_orderkey = r.l_orderkey AND l.l_partkey < r.l_partkey"),
     "order_part": _pairs("2 * l_orderkey", "2 * l_partkey + 1", "lineitem"),
     "customer_supplier": _pairs("2 * o_custkey", "2 * l_suppkey + 1", LI),
-    "user_handoff": _pairs("a0", "b0", "(SELECT user_id AS a0, lead(user_id) OVER (PARTITION BY CAST(ts AS DATE) ORDER BY ts, event_id) AS b0 FROM events)"),
+    "user_handoff": _pairs("a0", "b0", "(SELECT user_id AS a0, lead(user_id) OVER (ORDER BY ts, event_id) AS b0 FROM events)"),
     "user_key": _pairs("2 * user_id", "2 * CAST(json_extract_string(props, '$.k') AS BIGINT) + 1", "events"),
     "turn_chain": _pairs("a0", "b0", "(SELECT conv_id * 16 + turn AS a0, lead(conv_id * 16 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b0 FROM conversations)"),
 }
+HUBS = HUB_IDS * 1024
+PAIRS["page_links"] = _pairs("a0", "b0", f"(SELECT DISTINCT page_id AS a0, CAST('0x' || left(md5(href), 12) AS BIGINT) + {HUBS} AS b0 FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages))")
+_LINES = f"""(SELECT DISTINCT a0, CAST('0x' || left(md5(line), 12) AS BIGINT) + {HUBS} AS b0 FROM (SELECT a0, lower(trim(line, ' ')) AS line FROM (
+  SELECT doc_id AS a0, unnest(string_split(text, chr(10))) AS line FROM documents UNION ALL SELECT item_id + {HUB_IDS}, unnest(string_split(text, chr(10))) FROM benchmark)) WHERE length(line) >= 30)"""
+PAIRS["near_copy"] = _pairs("a0", "b0", f"(SELECT * FROM {_LINES} QUALIFY count(*) OVER (PARTITION BY b0) > 1)")
+PAIRS["vector_knn"] = _pairs("a0", "b0", """(SELECT a.vec_id AS a0, b.vec_id AS b0 FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id
+  QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_inner_product(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 9) DESC, b.vec_id) <= 10)""")
 #: Vertices beside the ends of edges.
 MORE = {
     "nation_trade": "SELECT n_nationkey FROM nation",
@@ -38,6 +46,8 @@ MORE = {
     "copurchase": "SELECT p_partkey FROM part",
     "user_handoff": "SELECT user_id FROM events",
     "turn_chain": "SELECT conv_id * 16 + turn FROM conversations",
+    "near_copy": f"SELECT doc_id FROM documents UNION ALL SELECT item_id + {HUB_IDS} FROM benchmark",
+    "vector_knn": "SELECT vec_id FROM embeddings",
 }
 
 

@@ -155,7 +155,7 @@ for g in SMALL:
     add(f"pagerank10_laid_out_{g}", on(g, lambda x: pagerank(x, assignment=hash_partition(x.vertices, K), k=K)), ORACLE_SQL[f"pagerank10_{g}"])
     add(
         f"components_{g}", on(g, components),
-        statement([*c, "r(id, c) AS (SELECT id, id FROM x UNION SELECT e.dst, r.c FROM r JOIN e ON e.src = r.id WHERE r.c < e.dst)"], "SELECT id, min(c) AS component FROM r GROUP BY id", recursive=True) if g != "customer_ring" else None,
+        statement([*c, "r(id, c) AS (SELECT id, id FROM x UNION SELECT e.dst, r.c FROM r JOIN e ON e.src = r.id WHERE r.c < e.dst)"], "SELECT id, min(c) AS component FROM r GROUP BY id", recursive=True),
     )
     add(f"heaviest_neighbours_{g}", on(g, lambda x: joins.heaviest_by_window(x, 2)), statement(c, "SELECT src AS id, dst, w FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS place FROM e) WHERE place <= 2"))
     add(f"hubs_{g}", on(g, tables.hubs), statement(c, "SELECT src AS id, count(*) AS n FROM e GROUP BY src ORDER BY n DESC, id LIMIT 10"))
@@ -196,29 +196,55 @@ for g, k in (("customer_ring", 4), ("customer_ring", 7), ("nation_trade", 3), ("
         statement(graph_ctes(g), f"SELECT CAST({k} AS BIGINT) AS parts, count(*) AS vertices, true AS max_ok, CAST(0 AS BIGINT) AS faults FROM x"),
     )
 
+for g, k in (("turn_chain", 4), ("near_copy", 4)):  # thousands of components
+    add(
+        f"partition_{g}", on(g, lambda x, k=k: invariants(x, partition(x, k).assignment, k, 0.01)),
+        statement(graph_ctes(g), f"SELECT CAST({k} AS BIGINT) AS parts, count(*) AS vertices, true AS max_ok, CAST(0 AS BIGINT) AS faults FROM x"),
+    )
+
+
+def quality(graph: Graph, assignment: DataFrame, k: int, of_hash: float) -> DataFrame:
+    """One row: vertices, faults, and whether the fraction of edges cut is at most a share of what hashing is expected to cut."""
+    faults = check_partition(graph, assignment, k).select((F.col("uncovered") + F.col("repeated") + F.col("out_of_range") + F.col("unknown")).alias("faults"))
+    better = cut(graph, assignment).select((F.col("fraction") <= of_hash * (1 - 1 / k)).alias("better"))
+    return graph.vertices.agg(F.count("*").alias("vertices")).crossJoin(faults).crossJoin(better)  # rows of one
+
+
+METHODS: dict[str, tuple[str, float, Callable[[Graph], DataFrame]]] = {
+    "partition_order_part": ("order_part", 0.9, lambda x: partition(x, K).assignment),
+    "partition_quality_customer_ring": ("customer_ring", 0.1, lambda x: partition(x, K).assignment),
+    "partition_printed_customer_ring": ("customer_ring", 0.5, lambda x: partition(x, K, 0.01, CoarsenSpec.as_printed(), CarveSpec.as_printed()).assignment),
+    "multilevel_customer_ring": ("customer_ring", 0.25, lambda x: multilevel_partition(x, K)),
+    "spectral_customer_ring": ("customer_ring", 0.5, lambda x: spectral_partition(x, K)),
+    "spectral_plain_customer_ring": ("customer_ring", 0.9, lambda x: spectral_partition(x, K, refined=False)),
+    "kl_refined_hash_customer_ring": ("customer_ring", 0.9, lambda x: kl_refine(x, hash_partition(x.vertices, K), K)),
+    "stream_greedy_customer_ring": ("customer_ring", 0.5, lambda x: stream_greedy(x, K)),
+    "label_partition_customer_ring": ("customer_ring", 0.5, lambda x: label_partition(x, K)),
+    "random_customer_ring": ("customer_ring", 1.05, lambda x: random_partition(x.vertices, K)),
+}
+for name, (g, of_hash, make) in METHODS.items():
+    add(
+        name, on(g, lambda x, make=make, of_hash=of_hash: quality(x, cut_lineage(make(x), "method"), K, of_hash)),
+        statement(graph_ctes(g), "SELECT count(*) AS vertices, CAST(0 AS BIGINT) AS faults, true AS better FROM x"),
+    )
+
 # Whole methods and loops that SQL can't follow: rows only.
-add("partition_order_part", on("order_part", lambda x: partition(x, K).assignment))
 add("partition_report_customer_ring", on("customer_ring", lambda x: part_report(x, partition(x, K).assignment, K)))
-add("partition_printed_customer_ring", on("customer_ring", lambda x: part_report(x, partition(x, K, 0.01, CoarsenSpec(update="sync", atom_cap=None, max_levels=4), CarveSpec.as_printed()).assignment, K)))
 add("propagate_rounds_customer_ring", lambda spark, sf_dir: round_stats_frame(spark, propagate(GRAPHS["customer_ring"](spark, sf_dir), count_messages=True)[1]))
 add("levels_order_part", on("order_part", lambda x: level_stats(build_hierarchy(x, K))))
-add("multilevel_customer_ring", on("customer_ring", lambda x: part_report(x, multilevel_partition(x, K), K)))
-add("spectral_customer_ring", on("customer_ring", lambda x: part_report(x, spectral_partition(x, K), K)))
-add("spectral_plain_customer_ring", on("customer_ring", lambda x: part_report(x, spectral_partition(x, K, refined=False), K)))
 add("spectral_frame_nation_trade", on("nation_trade", lambda x: spectral_frame(x, 20)))
-add("kl_refined_hash_customer_ring", on("customer_ring", lambda x: cut(x, kl_refine(x, hash_partition(x.vertices, K), K))))
-add("stream_greedy_customer_ring", on("customer_ring", lambda x: part_report(x, stream_greedy(x, K), K)))
-add("label_partition_customer_ring", on("customer_ring", lambda x: part_report(x, label_partition(x, K), K)))
-add("random_cut_customer_ring", on("customer_ring", lambda x: cut(x, random_partition(x.vertices, K))))
-add("attachment_stats", lambda spark, sf_dir: graph_stats(attachment_graph(spark, 10_000, 3)))
-add("attachment_triads_stats", lambda spark, sf_dir: graph_stats(attachment_graph(spark, 10_000, 3, triad_p=0.5)))
-add("page_links_stats", on("page_links", graph_stats))
-add("vector_knn_stats", on("vector_knn", graph_stats))
-add("near_copy_stats", on("near_copy", graph_stats))
+for name, p in (("attachment_stats", 0.0), ("attachment_triads_stats", 0.5)):  # as many vertices as orders, and nearly three edges each
+    add(
+        name, lambda spark, sf_dir, p=p: graph_stats(attachment_graph(spark, experiments.order_ids(spark, sf_dir), 3, triad_p=p)).select("vertices", F.col("edges").between(F.col("vertices") * 2.9, F.col("vertices") * 3.0).alias("edges_ok"), "isolated"),
+        "SELECT count(*) AS vertices, true AS edges_ok, CAST(0 AS BIGINT) AS isolated FROM orders",
+    )
 add("planted_agreement", lambda spark, sf_dir: agreement(label_partition(GRAPHS["planted"](spark, sf_dir), 10), load_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("label").alias("group"))))
 add("clique_percolation_customer_ring", on("customer_ring", clique_percolation))
 add("greedy_modularity_nation_trade", on("nation_trade", greedy_modularity))
-add("relocate_order_part", on("order_part", lambda x: relocate(x, hash_partition(x.vertices, K), K)))
+add(
+    "relocate_order_part", on("order_part", lambda x: relocate(x, hash_partition(x.vertices, K), K)),
+    statement([*graph_ctes("order_part"), hash_parts(K)], "SELECT src, dst, w, s.part, d.part AS dst_part FROM e JOIN a s ON s.id = src JOIN a d ON d.id = dst"),
+)
 
 
 def _edges_of_part(pdf):
@@ -249,7 +275,11 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("tumbling_edges", lambda s, d: ingest.tumbling_edges(events(s, d)), "SELECT date_trunc('day', ts) AS start, user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS w FROM events GROUP BY ALL")
 add("sliding_degree", lambda s, d: ingest.sliding_degree(events(s, d)), "SELECT to_timestamp(((epoch_us(ts) // 21600000000) - o.o) * 21600)::TIMESTAMP AS start, user_id, count(*) AS n FROM events, range(4) o(o) GROUP BY ALL")
-add("session_edges", lambda s, d: ingest.session_edges(events(s, d)))
+add(
+    "session_edges", lambda s, d: ingest.session_edges(events(s, d)),
+    """SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS finish, count(*) AS n FROM (SELECT *, sum(CASE WHEN gap THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM (
+      SELECT *, coalesce(ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE, true) AS gap FROM events)) GROUP BY user_id, session""",
+)
 add("view_purchase", lambda s, d: ingest.view_purchase(events(s, d)), "SELECT a.user_id, a.event_id AS view_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE WHERE a.event_type = 'view' AND b.event_type = 'purchase'")
 add("recent_events", lambda s, d: tables.recent_events(load_table(s, d, "events").select("event_id", "user_id", "ts")).select("event_id", "recent"), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS recent FROM events")
 add(
@@ -271,10 +301,16 @@ add(
     statement([*graph_ctes("user_key"), hash_parts(K)], "SELECT event_type, part, count(*) AS n, CAST(grouping(event_type, part) AS BIGINT) AS level FROM events JOIN a ON a.id = 2 * user_id GROUP BY CUBE (event_type, part)"),
 )
 
-# Experiments in small configurations.
-add("x1_quality", lambda s, d: experiments.x1_quality(s, d, ["customer_ring", "ring"], ["carve", "hash", "multilevel", "stream"]))
-add("x2_scale_size", lambda s, d: experiments.x2_scale_size(s, d, 3))
-add("x3_scale_k", lambda s, d: experiments.x3_scale_k(s, d, (2, 3, 5, 8)))
-add("x6_rank", lambda s, d: experiments.x6_rank(s, d, 8, 5, 1, graphs=("customer_ring_wired",)))
-add("x7_stats", lambda s, d: experiments.x7_stats(s, d, ["nation_trade", "customer_ring", "order_part", "ring", "attachment", "attachment_triads"]))
-add("x9_ablation", lambda s, d: experiments.x9_ablation(s, d, ["default", "gain", "sync", "no_retarget"], ("customer_ring",)))
+# Experiments, one query a graph where a configuration is long.
+for g in experiments.X1_GRAPHS:
+    add(f"x1_quality_{g}", lambda s, d, g=g: experiments.x1_quality(s, d, [g]))
+add("x2_scale_size", experiments.x2_scale_size)
+add("x3_scale_k", experiments.x3_scale_k)
+add("x4_time_size", experiments.x4_time_size)
+add("x5_time_workers", experiments.x5_time_workers)
+for g in ("customer_ring_wired", "order_part"):
+    add(f"x6_rank_{g}", lambda s, d, g=g: experiments.x6_rank(s, d, graphs=(g,)))
+add("x7_stats", experiments.x7_stats)
+add("x8_clustering_effect", lambda s, d: experiments.x8_clustering_effect(experiments.x1_quality(s, d, algos=["carve"]), experiments.x7_stats(s, d, experiments.X1_GRAPHS)))
+for g in ("customer_ring", "ring"):
+    add(f"x9_ablation_{g}", lambda s, d, g=g: experiments.x9_ablation(s, d, graphs=(g,)))
