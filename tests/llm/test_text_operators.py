@@ -132,8 +132,10 @@ def test_media_of_documents_by_brute_force(spark, docs):
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(payload), sha(payload), zlib.crc32(payload[-64:]))
         assert (r["media_bytes"], r["media_sha256"]) == (len(stored), sha(stored))
         x = np.frombuffer(payload, np.uint8).reshape(-1, 64).astype(float)
-        small = mean_cells(x, 8, 9)
-        assert r["feature"] == f"{int(''.join('01'[int(b > a)] for row in np.round(small, 6) for a, b in zip(row, row[1:], strict=False)), 2):016x}"
+        steps = np.diff(mean_cells(x, 8, 9), axis=1).ravel()
+        bits = np.array(list(f"{int(r['feature'], 16):064b}")) == "1"
+        clear = np.abs(steps) > 2e-6  # closer cells may round either way
+        assert (bits == (steps > 0))[clear].all() and clear.sum() > 40 * (len(raw) > 1000)
         tile = media.npy_tile(x.astype(np.uint8))
         assert r["tile_sha256"] == sha(tile) and np.abs(np.load(io.BytesIO(tile)) - mean_cells(x, 32, 32)).max() < 0.5 + 1e-5
 
