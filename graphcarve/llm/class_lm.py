@@ -1,35 +1,45 @@
 """LM scoring with Brown class-based bigrams.
 
-Words are counted over the whole training corpus into a distributed table. The commonest words, and word endings that stand for all others, are the units of an exchange
-clustering, which moves units between classes while the bigram likelihood grows. A text's probability is, word by word,
-weight * P(class | class before) * P(word | class) + (1 - weight) * P_base(word), with class transitions and word emissions smoothed; a sum of log10.
+Words are counted over the whole training corpus into a distributed table. Every word seen MIN_COUNT times or more gets its class by exchange, from the classes that stand beside it:
 
-The commonest HEAD words travel to the workers (a bounded number of bounded length); every other word of a text is scored by a join with the count
-table, so the vocabulary may grow without bound. The unit counts are bounded by UNITS squared.
+1. seed: the commonest words, and word endings that stand for all others, are clustered on the driver, each unit in turn moving to the class of greatest bigram likelihood;
+2. rounds: each of the HEAD commonest words, half of them at a time, leaves its class for that of greatest likelihood against the class table of the round's start;
+3. all further words of MIN_COUNT or more do so once, in a distributed table (word, class) that grows with the vocabulary. Rarer and new words keep the class of their ending.
+
+A text's probability is, word by word, weight * P(class | class before) * P(word | class) + (1 - weight) * P_base(word), with class transitions and word emissions smoothed; a sum of log10.
+
+Texts are read once, into numbers for head words (bounded in number and length, so they travel to the workers) and the bytes of all others; training and scoring work on that table, and
+what lies beside the other words is scored after a join with the lexicon, so nothing bounds the vocabulary.
 
 Defined cases: null and empty texts are one end token; a null id is learnt from and not held out; repeated rows are counted and scored each on its own; without any
-training text every token is unknown; an empty table gives an empty result; other columns are not read.
+training text every token is unknown; an empty table gives an empty result; other columns are not read. Very long texts are whole rows; equal gains keep a word in its class, or else go to the
+lowest class.
 """
 
 from __future__ import annotations
 
 from collections import Counter
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow.compute  # noqa: F401
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from graphcarve.llm.common import batch_of, documents, map_batches, tune, written
+from graphcarve.llm.common import batch_of, documents, drop_written, map_batches, tune, written
 from graphcarve.llm.labelled import held_out
 
 HEAD, HEAD_BYTES = 200_000, 64
 COMMON, ENDINGS, CLASSES, SWEEPS = 600, 400, 64, 4
+ROUNDS, MIN_COUNT = 2, 3
 ENDING_BYTES = 3
 WEIGHT, DISCOUNT, PULL = 0.95, 0.75, 20.0
 #: Distinct words a task gathers before it passes their counts on, and words whose unit a worker remembers.
 GATHERED, REMEMBERED = 200_000, 300_000
+#: Tokens a task adds up at a time.
+HELD = 2_000_000
 MARKS = bytes(range(33, 48)) + bytes(range(58, 65)) + bytes(range(91, 97)) + bytes(range(123, 127))
 
 
@@ -105,33 +115,188 @@ def choose_units(counts: DataFrame) -> Units:
     return Units({w: i + 2 for i, w in enumerate(common)}, {e: i + 2 + len(common) for i, e in enumerate(best)})
 
 
-def unit_bigrams(texts: DataFrame, units: Units, text: str = "text") -> np.ndarray:
-    """Units x units counts over all texts: added up in each task, then by Spark; at most UNITS squared rows come to the driver."""
-    size = len(units)
-    shared = texts.sparkSession.sparkContext.broadcast(units)
+@dataclass
+class Head:
+    """The words that travel to the workers. Code 0 is the end of a text, i + 1 the word at place i; a word outside has code -1 - unit."""
+
+    words: list[bytes]
+    counts: np.ndarray
+
+
+def encode(docs: DataFrame, head: Head, units: Units, key: str = "doc_id", text: str = "text", *more: Column) -> DataFrame:
+    """(_key, codes, rest, and the columns asked for): codes of all tokens with the end, as little-endian 32-bit numbers, and the words outside the head in their order. Written."""
+    shared = docs.sparkSession.sparkContext.broadcast((head.words, units))
 
     def run(batches):
-        units, total, waiting, held = shared.value, np.zeros(size * size, np.int64), [], 0
+        names, units = shared.value
+        place = {w: i + 1 for i, w in enumerate(names)}
         for batch in batches:
-            for t in batch.column(0).to_pylist():
-                u = np.fromiter(map(units.of, tokens(t)), np.int64)
-                pairs = np.concatenate(([0], u)) * size + np.concatenate((u, [0]))
-                waiting.append(pairs)
-                held += len(pairs)
-            if held > 1_000_000:
-                total += np.bincount(np.concatenate(waiting), minlength=size * size)
-                waiting, held = [], 0
-        if waiting:
-            total += np.bincount(np.concatenate(waiting), minlength=size * size)
+            codes, rests = [], []
+            for t in batch.column(1).to_pylist():
+                ws = tokens(t)
+                code = np.zeros(len(ws) + 1, "<i4")
+                code[:-1] = np.fromiter((place.get(w, -1) for w in ws), np.int64, len(ws))
+                out = np.flatnonzero(code < 0)
+                rest = [ws[i] for i in out.tolist()]
+                code[out] = [-1 - units.of(w) for w in rest]
+                codes.append(code.tobytes())
+                rests.append(rest)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(rests, pa.list_(pa.binary())), *batch.columns[2:]], names=["_key", "codes", "rest", *batch.schema.names[2:]])
+
+    picked = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"), *more)
+    kinds = [f"{f.name} {f.dataType.simpleString()}" for f in picked.schema.fields[2:]]
+    return written(picked.mapInArrow(run, ", ".join([f"_key {picked.schema['_key'].dataType.simpleString()}", "codes binary", "rest array<binary>", *kinds])), "lm-codes")
+
+
+def flat(codes: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(codes.to_pylist()), "<i4")
+
+
+def tallied(batches: Iterable[pa.RecordBatch], keys) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Distinct values of keys(batch) with their numbers, some millions of values at a time."""
+    waiting, held = [], 0
+    for batch in batches:
+        waiting.append(keys(batch))
+        held += len(waiting[-1])
+        if held > HELD:
+            yield np.unique(np.concatenate(waiting), return_counts=True)
+            waiting, held = [], 0
+    if held:
+        yield np.unique(np.concatenate(waiting), return_counts=True)
+
+
+def pair_counts(codes: DataFrame, values: np.ndarray, size: int) -> np.ndarray:
+    """size x size counts of neighbouring values[code] over all texts, the end before the first word; added up in each task, then by Spark; at most size squared rows come to the driver.
+    values holds those of units of words outside the head at its end, in falling order, so that negative codes find them."""
+    shared = codes.sparkSession.sparkContext.broadcast(values)
+
+    def run(batches):
+        values, total = shared.value, np.zeros(size * size, np.int64)
+        for batch in batches:
+            at = values[flat(batch.column(0))]
+            total += np.bincount(np.concatenate(([0], at[:-1])) * size + at, minlength=size * size)
         pair = np.flatnonzero(total)
         yield batch_of(pair=pa.array(pair, pa.int32()), n=pa.array(total[pair], pa.int64()))
 
-    got = texts.select(text).mapInArrow(run, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    got = codes.select("codes").mapInArrow(run, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(size * size, np.int64)
     out[got.column("pair").to_numpy()] = got.column("n").to_numpy()
     return out.reshape(size, size)
 
 
+def by_code(head_values: np.ndarray, unit_values: np.ndarray) -> np.ndarray:
+    """One array that codes index: 0 the end, then head words, and -1 - unit from the back."""
+    return np.concatenate((head_values, unit_values[::-1]))
+
+
+def gathered(contexts: DataFrame, key: str) -> DataFrame:
+    """(key, beside, times): beside < k is a class on the left, above it one on the right. Added up by key and class first, so a key has 2 * CLASSES values at most."""
+    total = contexts.groupBy(key, "ctx").agg(F.sum("n").alias("n"))
+    return total.groupBy(key).agg(F.collect_list(F.struct("ctx", "n")).alias("beside")).select(key, F.col("beside.ctx").alias("beside"), F.col("beside.n").alias("times"))
+
+
+def best_class(beside: pa.ListArray, times: pa.ListArray, own: np.ndarray, table: np.ndarray) -> np.ndarray:
+    """The class of greatest change of the bigram likelihood for each word, taken out of its own class; class 0 belongs to the end."""
+    f = lambda x: x * np.log(np.maximum(x, 1.0))
+    k, start = len(table), beside.offsets.to_numpy()[:-1] - beside.offsets[0].as_py()
+    ctx, n = beside.flatten().to_numpy(), times.flatten().to_numpy().astype(float)
+    word = np.repeat(np.arange(len(own)), np.diff(np.append(start, len(ctx))))
+    both = np.vstack((table, table.T)).astype(float)
+    with_word, at = both[ctx], own[word]
+    gain = f(with_word + n[:, None]) - f(with_word)
+    mine = both[ctx, at]
+    gain[np.arange(len(ctx)), at] = f(mine) - f(np.maximum(mine - n, 0))
+    gain = np.add.reduceat(gain, start, axis=0)
+    total = np.add.reduceat(n, start) / 2
+    for sums in (both[:k].sum(axis=1), both[:k].sum(axis=0)):
+        change = f(sums[None, :] + total[:, None]) - f(sums)[None, :]
+        change[np.arange(len(own)), own] = f(sums[own]) - f(np.maximum(sums[own] - total, 0))
+        gain -= change
+    gain[:, 0] = -np.inf
+    best = gain.argmax(axis=1)
+    rows = np.arange(len(own))
+    return np.where(gain[rows, best] > gain[rows, own] + 1e-9, best, own)
+
+
+def exchange_head(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, k: int, half: int) -> np.ndarray:
+    """Classes of head words (place 0: the end) after those of one half moved. At most HEAD numbers come to the driver."""
+    table = pair_counts(codes, by_code(classes, ending_classes), k)
+    shared = codes.sparkSession.sparkContext.broadcast((classes, ending_classes, table))
+
+    def beside(batches):
+        classes, ending_classes, _ = shared.value
+        cls = by_code(classes, ending_classes)
+
+        def keys(batch):
+            code = flat(batch.column(0))
+            at = cls[code]
+            moves = (code > 0) & (code % 2 == half)
+            left, right = np.concatenate(([0], at[:-1])), np.concatenate((at[1:], [0]))
+            own = code[moves].astype(np.int64) * (2 * k)
+            return np.concatenate((own + left[moves], own + k + right[moves]))
+
+        for key, n in tallied(batches, keys):
+            yield batch_of(code=pa.array(key // (2 * k), pa.int32()), ctx=pa.array(key % (2 * k), pa.int32()), n=pa.array(n, pa.int64()))
+
+    def move(batches):
+        classes, _, table = shared.value
+        for batch in batches:
+            code = batch.column(0).to_numpy()
+            yield batch_of(code=batch.column(0), cls=pa.array(best_class(batch.column(1), batch.column(2), classes[code], table), pa.int32()))
+
+    words = gathered(codes.select("codes").mapInArrow(beside, "code int, ctx int, n long"), "code")
+    got = words.mapInArrow(move, "code int, cls int").toArrow()
+    out = classes.copy()
+    out[got.column("code").to_numpy()] = got.column("cls").to_numpy()
+    return out
+
+
+def exchange_rest(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, units: Units, k: int) -> tuple[DataFrame, np.ndarray]:
+    """(word, cls) of all words outside the head that were seen MIN_COUNT times or more, written, and the class table with these words moved. Where two such words meet, each counts as standing beside
+    the ending of the other, and cells that go below zero by that are zero."""
+    table = pair_counts(codes, by_code(classes, ending_classes), k)
+    shared = codes.sparkSession.sparkContext.broadcast((classes, ending_classes, table, units))
+
+    def beside(batches):
+        classes, ending_classes, _, _ = shared.value
+        cls = by_code(classes, ending_classes)
+        for batch in batches:
+            code = flat(batch.column(0))
+            at, out = cls[code], code < 0
+            if not out.any():
+                continue
+            left, right = np.concatenate(([0], at[:-1]))[out], np.concatenate((at[1:], [0]))[out]
+            word = batch.column(1).flatten().dictionary_encode()
+            own = word.indices.to_numpy().astype(np.int64) * (2 * k)
+            key, n = np.unique(np.concatenate((own + left, own + k + right)), return_counts=True)
+            yield batch_of(word=word.dictionary.take(pa.array(key // (2 * k))), ctx=pa.array(key % (2 * k), pa.int32()), n=pa.array(n, pa.int64()))
+
+    def move(batches):
+        _, ending_classes, table, units = shared.value
+        delta = np.zeros((k, k), np.int64)
+        for batch in batches:
+            names = batch.column(0).to_pylist()
+            own = ending_classes[np.fromiter(map(units.of, names), np.int64, len(names))]
+            best = best_class(batch.column(1), batch.column(2), own, table)
+            per = np.diff(batch.column(1).offsets.to_numpy())
+            ctx, n = batch.column(1).flatten().to_numpy(), batch.column(2).flatten().to_numpy()
+            was, now, left = own.repeat(per), best.repeat(per), ctx < k
+            for to, sign in ((was, -1), (now, 1)):
+                np.add.at(delta, (ctx[left], to[left]), sign * n[left])
+                np.add.at(delta, (to[~left], ctx[~left] - k), sign * n[~left])
+            yield batch_of(word=batch.column(0), cls=pa.array(best, pa.int32()), pair=pa.nulls(len(names), pa.int32()), n=pa.nulls(len(names), pa.int64()))
+        pair = np.flatnonzero(delta)
+        yield batch_of(word=pa.nulls(len(pair), pa.binary()), cls=pa.nulls(len(pair), pa.int32()), pair=pa.array(pair, pa.int32()), n=pa.array(delta.ravel()[pair], pa.int64()))
+
+    words = gathered(codes.select("codes", "rest").mapInArrow(beside, "word binary, ctx int, n long"), "word")
+    seen = F.aggregate("times", F.lit(0).cast("long"), lambda a, x: a + x) / 2
+    got = written(words.where(seen >= MIN_COUNT).mapInArrow(move, "word binary, cls int, pair int, n long"), "lm-classes")
+    delta = got.where(F.col("pair").isNotNull()).groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    table = table.ravel().copy()
+    table[delta.column("pair").to_numpy()] += delta.column("n").to_numpy()
+    return got, np.maximum(table, 0).reshape(k, k)
+
+
 def exchange(n: np.ndarray, classes: int = CLASSES, sweeps: int = SWEEPS) -> np.ndarray:
     """Class of each unit. Each unit in turn leaves its class and joins that with which the class bigram likelihood is greatest; unit 0 keeps class 0 for itself."""
     units = len(n)
@@ -175,10 +340,11 @@ def exchange(n: np.ndarray, classes: int = CLASSES, sweeps: int = SWEEPS) -> np.
 
 @dataclass
 class Model:
-    """n_tokens, n_types: of the training tokens, ends included; transition: class x class; class_tokens, class_types: words in each class."""
+    """ending_classes: class of each unit, for words without one of their own; n_tokens, n_types: of the training tokens, ends included; transition: class x class; class_tokens, class_types: words
+    in each class."""
 
     units: Units
-    classes: np.ndarray
+    ending_classes: np.ndarray
     transition: np.ndarray
     class_tokens: np.ndarray
     class_types: np.ndarray
@@ -195,107 +361,157 @@ class Model:
         return np.where(count > 0, np.maximum(count - DISCOUNT, 0) / total, (DISCOUNT * self.class_types[cls] + 1e-9) / total)
 
 
-def transitions(n: np.ndarray, at: np.ndarray) -> np.ndarray:
-    k = int(at.max()) + 1
-    table = np.zeros((k, k))
-    np.add.at(table, (at[:, None].repeat(len(n), 1), at[None, :].repeat(len(n), 0)), n)
+def transitions(table: np.ndarray) -> np.ndarray:
     share = table.sum(axis=0) + 1e-9
     return (table + PULL * share / share.sum()) / (table.sum(axis=1, keepdims=True) + PULL)
 
 
-def train(texts: DataFrame, text: str = "text") -> tuple[Model, DataFrame]:
-    """The model and the table of word counts (word, n)."""
-    tune(texts.sparkSession)
-    counts = written(word_counts(texts, text), "lm-words")
-    units = choose_units(counts)
-    n = unit_bigrams(texts, units, text)
-    at = exchange(n)
-    k = int(at.max()) + 1
+def head_words(counts: DataFrame, most: int = HEAD) -> DataFrame:
+    """The commonest words, at most so many: whole steps of an eighth of a power of two of the count, chosen from their histogram, so that no task sorts the vocabulary."""
+    short = counts.where(F.octet_length("word") <= HEAD_BYTES).withColumn("_step", F.floor(F.log2("n") * 8).cast("int"))
+    steps = {r["_step"]: r["count"] for r in short.groupBy("_step").count().collect()}  # a few hundred rows
+    least, total = max(steps, default=0) + 1, 0
+    for step in sorted(steps, reverse=True):
+        total += steps[step]
+        if total > most:
+            break
+        least = step
+    return short.where(F.col("_step") >= least).drop("_step")
+
+
+def head_of(counts: DataFrame) -> Head:
+    got = head_words(counts).select("word", "n").toArrow()  # HEAD rows at most
+    order = np.argsort(got.column("word").to_numpy(zero_copy_only=False), kind="stable") if got.num_rows else np.zeros(0, np.int64)
+    got = got.take(pa.array(order))
+    return Head(got.column("word").to_pylist(), got.column("n").to_numpy())
+
+
+def fit(codes: DataFrame, counts: DataFrame, head: Head, units: Units) -> tuple[Model, DataFrame]:
+    """The model and the lexicon (word, n, cls), written, from encoded training texts."""
+    unit_of = np.concatenate(([0], np.fromiter(map(units.of, head.words), np.int64, len(head.words))))
+    n = pair_counts(codes, by_code(unit_of, np.arange(len(units))), len(units))
+    ending_classes = exchange(n)
+    k = int(ending_classes.max()) + 1
+    classes = ending_classes[unit_of]
+    for r in range(ROUNDS):
+        classes = exchange_head(codes, classes, ending_classes, k, r % 2)
+    moved, table = exchange_rest(codes, classes, ending_classes, units, k)
+    shared = codes.sparkSession.sparkContext.broadcast((head.words, classes, ending_classes, units))
 
     def make():
+        names, classes, ending_classes, units = shared.value
+        known = dict(zip(names, classes[1:].tolist(), strict=True))
+
         def step(batch: pa.RecordBatch):
-            cls = at[np.fromiter(map(units.of, batch.column(0).to_pylist()), np.int64, batch.num_rows)]
-            weights = batch.column(1).to_numpy()
-            yield batch_of(cls=pa.array(np.arange(k)), n=pa.array(np.bincount(cls, weights=weights, minlength=k).astype(np.int64)), types=pa.array(np.bincount(cls, minlength=k)))
+            cls = [known.get(w, c) if c is None else c for w, c in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+            cls = [int(ending_classes[units.of(w)]) if c is None else c for w, c in zip(batch.column(0).to_pylist(), cls, strict=True)]
+            yield batch_of(word=batch.column(0), n=batch.column(1), cls=pa.array(cls, pa.int32()))
 
         return step
 
-    sums = map_batches(counts.select("word", "n"), make, "cls long, n long, types long").groupBy("cls").agg(F.sum("n").alias("n"), F.sum("types").alias("types")).collect()
+    own = moved.where(F.col("word").isNotNull()).select("word", "cls")
+    lexicon = written(map_batches(counts.join(own, "word", "left").select("word", "n", "cls"), make, "word binary, n long, cls int"), "lm-lexicon")
+    drop_written(moved)
     class_tokens, class_types = np.zeros(k), np.zeros(k)
-    for r in sums:
+    for r in lexicon.groupBy("cls").agg(F.sum("n").alias("n"), F.count("*").alias("types")).collect():
         class_tokens[r["cls"]], class_types[r["cls"]] = r["n"], r["types"]
     words, types, ends = int(class_tokens.sum()), int(class_types.sum()), int(n[:, 0].sum())
     class_tokens[0], class_types[0] = ends, 1.0 * (ends > 0)
-    return Model(units, at, transitions(n, at), class_tokens, class_types, words + ends, types + (ends > 0), ends), counts
+    return Model(units, ending_classes, transitions(table), class_tokens, class_types, words + ends, types + (ends > 0), ends), lexicon
 
 
-def head_words(counts: DataFrame, most: int = HEAD) -> DataFrame:
-    """The commonest words, at most so many: whole steps of an eighth of a power of two of the count, chosen from their histogram, so that no task sorts the vocabulary."""
-    short = counts.where(F.octet_length("word") <= HEAD_BYTES).withColumn("_step", F.floor(F.log2("n") * 8).cast("int"))
-    steps = {r["_step"]: r["count"] for r in short.groupBy("_step").count().collect()}  # a few hundred rows
-    least, total = max(steps, default=0) + 1, 0
-    for step in sorted(steps, reverse=True):
-        total += steps[step]
-        if total > most:
-            break
-        least = step
-    return short.where(F.col("_step") >= least).select("word", "n")
+def train(texts: DataFrame, text: str = "text") -> tuple[Model, DataFrame]:
+    """The model and the lexicon (word, n, cls)."""
+    tune(texts.sparkSession)
+    counts = written(word_counts(texts, text), "lm-words")
+    units, head = choose_units(counts), head_of(counts)
+    codes = encode(texts.withColumn("_none", F.lit(0)), head, units, "_none", text)
+    made = fit(codes, counts, head, units)
+    drop_written(codes)
+    drop_written(counts)
+    return made
 
 
-def score(docs: DataFrame, model: Model, counts: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+def score(docs: DataFrame, model: Model, lexicon: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_tokens, n_known, base_score, score)."""
-    spark = tune(docs.sparkSession)
-    head = head_words(counts).toArrow()  # HEAD rows at most
-    shared = spark.sparkContext.broadcast((model, head.column("word").to_pylist(), head.column("n").to_numpy()))
+    tune(docs.sparkSession)
+    head = head_of(lexicon)
+    return score_codes(encode(docs, head, model.units, key, text), model, head, lexicon).withColumnRenamed("_key", key)
+
+
+def score_codes(codes: DataFrame, model: Model, head: Head, lexicon: DataFrame) -> DataFrame:
+    """(_key, further columns of codes, n_tokens, n_known, base_score, score). Tokens that stand beside a word outside the head wait for its class."""
+    spark = codes.sparkSession
+    got = head_words(lexicon).select("word", "cls").toArrow()
+    cls_of = dict(zip(got.column("word").to_pylist(), got.column("cls").to_pylist(), strict=True))
+    classes = np.array([0, *(cls_of[w] for w in head.words)], np.int64)
+    count = np.concatenate(([model.n_ends], head.counts))
+    shared = spark.sparkContext.broadcast((classes, model.ending_classes, model.emission(count, classes), model.base(count), model.transition))
+    kept = [f for f in codes.schema.fields if f.name not in ("codes", "rest")]
+    known_end = int(model.n_ends > 0)
 
     def run(batches):
-        model, names, n = shared.value
-        place = {w: i for i, w in enumerate(names)}
-        cls_of = model.classes[np.fromiter(map(model.units.of, names), np.int64, len(names))] if names else np.zeros(0, np.int64)
-        end_p, end_base = model.emission(np.array([model.n_ends]), np.array([0]))[0], model.base(np.array([model.n_ends]))[0]
+        classes, ending_classes, emission, base, step = shared.value
+        cls, units = by_code(classes, ending_classes), len(ending_classes)
+        emission, base = (np.concatenate((x, np.ones(units))) for x in (emission, base))
         for batch in batches:
-            rows = {"n_tokens": [], "n_known": [], "base": [], "score": []}
-            tails = []
-            for t in batch.column(1).to_pylist():
-                ws = tokens(t)
-                code = np.fromiter((place.get(w, -1) for w in ws), np.int64, len(ws))
-                known = code >= 0
-                rest = np.flatnonzero(~known).tolist()
-                cls = np.zeros(len(ws), np.int64)
-                cls[known] = cls_of[code[known]]
-                if rest:
-                    cls[rest] = model.classes[[model.units.of(ws[i]) for i in rest]]
-                step = model.transition[np.concatenate(([0], cls)), np.concatenate((cls, [0]))]
-                count = n[code[known]]
-                base = model.base(count)
-                p = WEIGHT * step[:-1][known] * model.emission(count, cls[known]) + (1 - WEIGHT) * base
-                rows["n_tokens"].append(len(ws) + 1)
-                rows["n_known"].append(len(count) + (model.n_ends > 0))
-                rows["base"].append(float(np.log10(base).sum() + np.log10(end_base)))
-                rows["score"].append(float(np.log10(p).sum() + np.log10(WEIGHT * step[-1] * end_p + (1 - WEIGHT) * end_base)))
-                tails.append([{"word": ws[i], "step": float(step[i]), "cls": int(cls[i])} for i in rest])
-            kind = pa.list_(pa.struct([("word", pa.binary()), ("step", pa.float64()), ("cls", pa.int32())]))
-            yield batch_of(_key=batch.column(0), n_tokens=pa.array(rows["n_tokens"], pa.int64()), n_known=pa.array(rows["n_known"], pa.int64()), base=pa.array(rows["base"], pa.float64()), score=pa.array(rows["score"], pa.float64()), tail=pa.array(tails, kind))
-
-    kind = docs.schema[key].dataType.simpleString()
-    schema = f"_key {kind}, n_tokens long, n_known long, base double, score double, tail array<struct<word: binary, step: double, cls: int>>"
-    scored = docs.select(F.col(key).alias("_key"), text).mapInArrow(run, schema).withColumn("_row", F.monotonically_increasing_id())
+            code = flat(batch.column(batch.schema.get_field_index("codes")))
+            sizes = pa.compute.binary_length(batch.column(batch.schema.get_field_index("codes"))).to_numpy() // 4
+            first = np.concatenate(([0], np.cumsum(sizes)[:-1])).astype(np.int64)
+            out = code < 0
+            waits = out | np.concatenate(([False], out[:-1]))
+            at = cls[code]
+            before = np.concatenate(([0], at[:-1]))
+            p = np.where(waits, 1.0, WEIGHT * step[before, at] * emission[code] + (1 - WEIGHT) * base[code])
+            add = lambda x: np.add.reduceat(x, first)
+            where = np.flatnonzero(out)
+            after = where + 1  # a text ends with its end, so there is a next token
+            nexts = np.where(out[after], -1, at[after])
+            runs = pa.StructArray.from_arrays(
+                [
+                    batch.column(batch.schema.get_field_index("rest")).flatten(),
+                    pa.array(where - first.repeat(add(out.astype(np.int64))), pa.int64()),
+                    pa.array(at[where], pa.int32()),
+                    pa.array(np.where(np.concatenate(([False], out[:-1]))[where], -1, before[where]), pa.int32()),
+                    pa.array(nexts, pa.int32()),
+                    pa.array(emission[code[after]]),
+                    pa.array(base[code[after]]),
+                ],
+                names=["word", "pos", "ending", "before", "after", "emits", "likely"],
+            )
+            offsets = np.concatenate(([0], np.cumsum(add(out.astype(np.int64))))).astype(np.int32)
+            own = [batch.column(batch.schema.get_field_index(f.name)) for f in kept]
+            rows = [pa.array(sizes, pa.int64()), pa.array(add((~out).astype(np.int64)) - 1 + known_end), pa.array(add(np.log10(base[code]))), pa.array(add(np.log10(p))), pa.ListArray.from_arrays(pa.array(offsets), runs)]
+            yield pa.RecordBatch.from_arrays([*own, *rows], names=[*(f.name for f in kept), "n_tokens", "n_known", "base", "score", "tail"])
+
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in kept)
+    tail = "array<struct<word: binary, pos: long, ending: int, before: int, after: int, emits: double, likely: double>>"
+    scored = codes.mapInArrow(run, f"{kinds}, n_tokens long, n_known long, base double, score double, tail {tail}").withColumn("_row", F.monotonically_increasing_id())
     scored = written(scored, "lm-scored")
-    # The rest of the words meet their counts by a join; what a class emits is a table of CLASSES rows.
-    emits = spark.createDataFrame([(i, float(max(a, 1.0)), float(b)) for i, (a, b) in enumerate(zip(model.class_tokens, model.class_types, strict=True))], "cls int, class_tokens double, class_types double")
-    tail = scored.select("_row", F.explode("tail").alias("t")).select("_row", "t.*")
-    met = tail.join(counts, "word", "left").withColumn("n", F.coalesce("n", F.lit(0))).join(F.broadcast(emits), "cls")
+    # The rest of the words meet their counts and classes by a join; what classes emit and how they follow each other are tables of CLASSES and CLASSES squared numbers.
+    k = len(model.transition)
+    fixed = lambda x: F.split(F.lit(",".join(map(repr, x.ravel().astype(float).tolist()))), ",").cast("array<double>")
+    step = lambda a, b: F.get(fixed(model.transition), a * k + b)
+    tokens_ = scored.select("_row", F.explode("tail").alias("t")).select("_row", "t.*")
+    met = tokens_.join(lexicon, "word", "left").select("_row", "pos", "before", "after", "emits", "likely", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("cls", "ending").alias("cls"))
+    order = Window.partitionBy("_row").orderBy("pos")
+    met = met.withColumn("before", F.when(F.col("before") < 0, F.lag("cls").over(order)).otherwise(F.col("before")))
     base = (F.col("n") + 1.0) / (model.n_tokens + model.n_types + 1.0)
-    emission = F.when(F.col("n") > 0, F.greatest(F.col("n") - DISCOUNT, F.lit(0.0))).otherwise(DISCOUNT * F.col("class_types") + 1e-9) / F.col("class_tokens")
-    more = met.select("_row", (F.col("n") > 0).cast("long").alias("known"), F.log10(base).alias("b"), F.log10(WEIGHT * F.col("step") * emission + (1 - WEIGHT) * base).alias("s"))
-    more = more.groupBy("_row").agg(F.sum("known").alias("known"), F.sum("b").alias("b"), F.sum("s").alias("s"))
-    plus = lambda a, b: (F.col(a) + F.coalesce(b, F.lit(0))).alias(a)
-    return scored.drop("tail").join(more, "_row", "left").select(F.col("_key").alias(key), "n_tokens", plus("n_known", "known"), (F.col("base") + F.coalesce("b", F.lit(0.0))).alias("base_score"), plus("score", "s"))
+    emission = F.when(F.col("n") > 0, F.greatest(F.col("n") - DISCOUNT, F.lit(0.0))).otherwise(DISCOUNT * F.get(fixed(model.class_types), F.col("cls")) + 1e-9) / F.get(fixed(np.maximum(model.class_tokens, 1.0)), F.col("cls"))
+    own = F.log10(WEIGHT * step(F.col("before"), F.col("cls")) * emission + (1 - WEIGHT) * base)
+    beside = F.when(F.col("after") >= 0, F.log10(WEIGHT * step(F.col("cls"), F.col("after")) * F.col("emits") + (1 - WEIGHT) * F.col("likely"))).otherwise(0.0)
+    more = met.groupBy("_row").agg(F.sum((F.col("n") > 0).cast("long")).alias("known"), F.sum(F.log10(base)).alias("b"), F.sum(own + beside).alias("s"))
+    plus = lambda a, b: F.col(a) + F.coalesce(b, F.lit(0))
+    return scored.drop("tail").join(more, "_row", "left").select(*(f.name for f in kept), "n_tokens", plus("n_known", "known").alias("n_known"), plus("base", "b").alias("base_score"), plus("score", "s").alias("score"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     tune(spark)
     docs = documents(spark, sf_dir)
-    model, counts = train(docs.where(~held_out(7, 2)))
-    out = score(docs, model, counts)
-    return out.select("doc_id", held_out(7, 2).alias("held_out"), "n_tokens", "n_known", F.lit(model.n_tokens).cast("long").alias("train_tokens"), "base_score", "score")
+    counts = written(word_counts(docs.where(~held_out(7, 2))), "lm-words")
+    units, head = choose_units(counts), head_of(counts)
+    codes = encode(docs, head, units, "doc_id", "text", held_out(7, 2).alias("held_out"))
+    model, lexicon = fit(codes.where(~F.col("held_out")), counts, head, units)
+    drop_written(counts)
+    out = score_codes(codes, model, head, lexicon)
+    return out.select(F.col("_key").alias("doc_id"), "held_out", "n_tokens", "n_known", F.lit(model.n_tokens).cast("long").alias("train_tokens"), "base_score", "score")

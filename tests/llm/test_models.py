@@ -113,7 +113,7 @@ def test_language_model_is_a_distribution(docs):
     model, counts = class_lm.train(docs.limit(60))
     words = counts.collect()
     n = np.array([r["n"] for r in words] + [model.n_ends])
-    cls = np.array([model.classes[model.units.of(bytes(r["word"]))] for r in words] + [0])
+    cls = np.array([r["cls"] for r in words] + [0])
     seen = model.emission(n, cls)
     for before in range(len(model.transition)):
         t = model.transition[before]
