@@ -40,6 +40,8 @@ WEIGHT, DISCOUNT, PULL = 0.95, 0.75, 20.0
 GATHERED, REMEMBERED = 200_000, 300_000
 #: Tokens a task adds up at a time.
 HELD = 2_000_000
+#: Rows of contexts whose words choose their class at a time.
+KEYED = 20_000
 MARKS = bytes(range(33, 48)) + bytes(range(58, 65)) + bytes(range(91, 97)) + bytes(range(123, 127))
 
 
@@ -190,16 +192,41 @@ def by_code(head_values: np.ndarray, unit_values: np.ndarray) -> np.ndarray:
 
 
 def gathered(contexts: DataFrame, key: str) -> DataFrame:
-    """(key, beside, times): beside < k is a class on the left, above it one on the right. Added up by key and class first, so a key has 2 * CLASSES values at most."""
-    total = contexts.groupBy(key, "ctx").agg(F.sum("n").alias("n"))
-    return total.groupBy(key).agg(F.collect_list(F.struct("ctx", "n")).alias("beside")).select(key, F.col("beside.ctx").alias("beside"), F.col("beside.n").alias("times"))
+    """(key, ctx, n) with rows of a key together: ctx < k is a class on the left, above it one on the right. Added up by key and class first, so a key has 2 * CLASSES rows at most."""
+    return contexts.groupBy(key, "ctx").agg(F.sum("n").alias("n")).repartition(key).sortWithinPartitions(key)
 
 
-def best_class(beside: pa.ListArray, times: pa.ListArray, own: np.ndarray, table: np.ndarray) -> np.ndarray:
+def whole_keys(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[pa.Array, np.ndarray, np.ndarray, np.ndarray]]:
+    """Keys, first row of each, ctx and n, of rows sorted by key; no key is cut in two."""
+    kept: list[pa.RecordBatch] = []
+    held = 0
+
+    def out(table: pa.Table, whole: bool):
+        key = table.column(0).combine_chunks()
+        new = np.concatenate(([True], pa.compute.not_equal(key[1:], key[:-1]).to_numpy(zero_copy_only=False)))
+        first = np.flatnonzero(new)
+        end = len(key) if whole else int(first[-1])
+        first = first[first < end]
+        part = table.slice(0, end)
+        return (key.take(pa.array(first)), first, part.column(1).to_numpy(), part.column(2).to_numpy()), table.slice(end)
+
+    for batch in batches:
+        kept.append(batch)
+        held += batch.num_rows
+        if held >= KEYED:
+            ready, rest = out(pa.Table.from_batches(kept), False)
+            if len(ready[1]):
+                yield ready
+            kept = rest.to_batches()
+            held = rest.num_rows
+    if held:
+        yield out(pa.Table.from_batches(kept), True)[0]
+
+
+def best_class(start: np.ndarray, ctx: np.ndarray, n: np.ndarray, own: np.ndarray, table: np.ndarray) -> np.ndarray:
     """The class of greatest change of the bigram likelihood for each word, taken out of its own class; class 0 belongs to the end."""
     f = lambda x: x * np.log(np.maximum(x, 1.0))
-    k, start = len(table), beside.offsets.to_numpy()[:-1] - beside.offsets[0].as_py()
-    ctx, n = beside.flatten().to_numpy(), times.flatten().to_numpy().astype(float)
+    k, n = len(table), n.astype(float)
     word = np.repeat(np.arange(len(own)), np.diff(np.append(start, len(ctx))))
     both = np.vstack((table, table.T)).astype(float)
     with_word, at = both[ctx], own[word]
@@ -218,9 +245,9 @@ def best_class(beside: pa.ListArray, times: pa.ListArray, own: np.ndarray, table
     return np.where(gain[rows, best] > gain[rows, own] + 1e-9, best, own)
 
 
-def exchange_head(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, k: int, half: int) -> np.ndarray:
-    """Classes of head words (place 0: the end) after those of one half moved. At most HEAD numbers come to the driver."""
-    table = pair_counts(codes, by_code(classes, ending_classes), k)
+def exchange_head(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, table: np.ndarray, half: int) -> np.ndarray:
+    """Classes of head words (place 0: the end) after those of one half moved, given the class table. At most HEAD numbers come to the driver."""
+    k = len(table)
     shared = codes.sparkSession.sparkContext.broadcast((classes, ending_classes, table))
 
     def beside(batches):
@@ -240,9 +267,8 @@ def exchange_head(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndar
 
     def move(batches):
         classes, _, table = shared.value
-        for batch in batches:
-            code = batch.column(0).to_numpy()
-            yield batch_of(code=batch.column(0), cls=pa.array(best_class(batch.column(1), batch.column(2), classes[code], table), pa.int32()))
+        for code, start, ctx, n in whole_keys(batches):
+            yield batch_of(code=code, cls=pa.array(best_class(start, ctx, n, classes[code.to_numpy()], table), pa.int32()))
 
     words = gathered(codes.select("codes").mapInArrow(beside, "code int, ctx int, n long"), "code")
     got = words.mapInArrow(move, "code int, cls int").toArrow()
@@ -251,10 +277,10 @@ def exchange_head(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndar
     return out
 
 
-def exchange_rest(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, units: Units, k: int) -> tuple[DataFrame, np.ndarray]:
+def exchange_rest(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndarray, units: Units, table: np.ndarray) -> tuple[DataFrame, np.ndarray]:
     """(word, cls) of all words outside the head that were seen MIN_COUNT times or more, written, and the class table with these words moved. Where two such words meet, each counts as standing beside
     the ending of the other, and cells that go below zero by that are zero."""
-    table = pair_counts(codes, by_code(classes, ending_classes), k)
+    k = len(table)
     shared = codes.sparkSession.sparkContext.broadcast((classes, ending_classes, table, units))
 
     def beside(batches):
@@ -274,23 +300,22 @@ def exchange_rest(codes: DataFrame, classes: np.ndarray, ending_classes: np.ndar
     def move(batches):
         _, ending_classes, table, units = shared.value
         delta = np.zeros((k, k), np.int64)
-        for batch in batches:
-            names = batch.column(0).to_pylist()
-            own = ending_classes[np.fromiter(map(units.of, names), np.int64, len(names))]
-            best = best_class(batch.column(1), batch.column(2), own, table)
-            per = np.diff(batch.column(1).offsets.to_numpy())
-            ctx, n = batch.column(1).flatten().to_numpy(), batch.column(2).flatten().to_numpy()
+        for names, start, ctx, n in whole_keys(batches):
+            own = ending_classes[np.fromiter(map(units.of, names.to_pylist()), np.int64, len(names))]
+            often = np.add.reduceat(n, start) >= 2 * MIN_COUNT  # each occurrence has a left and a right
+            best = np.where(often, best_class(start, ctx, n, own, table), own)
+            per = np.diff(np.append(start, len(ctx)))
             was, now, left = own.repeat(per), best.repeat(per), ctx < k
             for to, sign in ((was, -1), (now, 1)):
                 np.add.at(delta, (ctx[left], to[left]), sign * n[left])
                 np.add.at(delta, (to[~left], ctx[~left] - k), sign * n[~left])
-            yield batch_of(word=batch.column(0), cls=pa.array(best, pa.int32()), pair=pa.nulls(len(names), pa.int32()), n=pa.nulls(len(names), pa.int64()))
+            word = names.filter(pa.array(often))
+            yield batch_of(word=word, cls=pa.array(best[often], pa.int32()), pair=pa.nulls(len(word), pa.int32()), n=pa.nulls(len(word), pa.int64()))
         pair = np.flatnonzero(delta)
         yield batch_of(word=pa.nulls(len(pair), pa.binary()), cls=pa.nulls(len(pair), pa.int32()), pair=pa.array(pair, pa.int32()), n=pa.array(delta.ravel()[pair], pa.int64()))
 
     words = gathered(codes.select("codes", "rest").mapInArrow(beside, "word binary, ctx int, n long"), "word")
-    seen = F.aggregate("times", F.lit(0).cast("long"), lambda a, x: a + x) / 2
-    got = written(words.where(seen >= MIN_COUNT).mapInArrow(move, "word binary, cls int, pair int, n long"), "lm-classes")
+    got = written(words.mapInArrow(move, "word binary, cls int, pair int, n long"), "lm-classes")
     delta = got.where(F.col("pair").isNotNull()).groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
     table = table.ravel().copy()
     table[delta.column("pair").to_numpy()] += delta.column("n").to_numpy()
@@ -386,16 +411,19 @@ def head_of(counts: DataFrame) -> Head:
     return Head(got.column("word").to_pylist(), got.column("n").to_numpy())
 
 
-def fit(codes: DataFrame, counts: DataFrame, head: Head, units: Units) -> tuple[Model, DataFrame]:
-    """The model and the lexicon (word, n, cls), written, from encoded training texts."""
+def fit(codes: DataFrame, counts: DataFrame, head: Head, units: Units) -> tuple[Model, DataFrame, np.ndarray]:
+    """From encoded training texts: the model, the lexicon (word, n, cls), written, and the classes of the end and the head words."""
     unit_of = np.concatenate(([0], np.fromiter(map(units.of, head.words), np.int64, len(head.words))))
     n = pair_counts(codes, by_code(unit_of, np.arange(len(units))), len(units))
     ending_classes = exchange(n)
     k = int(ending_classes.max()) + 1
     classes = ending_classes[unit_of]
+    table = np.zeros((k, k), np.int64)
+    np.add.at(table, (ending_classes[:, None].repeat(len(n), 1), ending_classes[None, :].repeat(len(n), 0)), n)
     for r in range(ROUNDS):
-        classes = exchange_head(codes, classes, ending_classes, k, r % 2)
-    moved, table = exchange_rest(codes, classes, ending_classes, units, k)
+        classes = exchange_head(codes, classes, ending_classes, table, r % 2)
+        table = pair_counts(codes, by_code(classes, ending_classes), k)
+    moved, table = exchange_rest(codes, classes, ending_classes, units, table)
     shared = codes.sparkSession.sparkContext.broadcast((head.words, classes, ending_classes, units))
 
     def make():
@@ -417,7 +445,7 @@ def fit(codes: DataFrame, counts: DataFrame, head: Head, units: Units) -> tuple[
         class_tokens[r["cls"]], class_types[r["cls"]] = r["n"], r["types"]
     words, types, ends = int(class_tokens.sum()), int(class_types.sum()), int(n[:, 0].sum())
     class_tokens[0], class_types[0] = ends, 1.0 * (ends > 0)
-    return Model(units, ending_classes, transitions(table), class_tokens, class_types, words + ends, types + (ends > 0), ends), lexicon
+    return Model(units, ending_classes, transitions(table), class_tokens, class_types, words + ends, types + (ends > 0), ends), lexicon, classes
 
 
 def train(texts: DataFrame, text: str = "text") -> tuple[Model, DataFrame]:
@@ -426,25 +454,25 @@ def train(texts: DataFrame, text: str = "text") -> tuple[Model, DataFrame]:
     counts = written(word_counts(texts, text), "lm-words")
     units, head = choose_units(counts), head_of(counts)
     codes = encode(texts.withColumn("_none", F.lit(0)), head, units, "_none", text)
-    made = fit(codes, counts, head, units)
+    model, lexicon, _ = fit(codes, counts, head, units)
     drop_written(codes)
     drop_written(counts)
-    return made
+    return model, lexicon
 
 
 def score(docs: DataFrame, model: Model, lexicon: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_tokens, n_known, base_score, score)."""
     tune(docs.sparkSession)
     head = head_of(lexicon)
-    return score_codes(encode(docs, head, model.units, key, text), model, head, lexicon).withColumnRenamed("_key", key)
+    got = head_words(lexicon).select("word", "cls").toArrow()
+    cls_of = dict(zip(got.column("word").to_pylist(), got.column("cls").to_pylist(), strict=True))
+    classes = np.array([0, *(cls_of[w] for w in head.words)], np.int64)
+    return score_codes(encode(docs, head, model.units, key, text), model, head, classes, lexicon).withColumnRenamed("_key", key)
 
 
-def score_codes(codes: DataFrame, model: Model, head: Head, lexicon: DataFrame) -> DataFrame:
+def score_codes(codes: DataFrame, model: Model, head: Head, classes: np.ndarray, lexicon: DataFrame) -> DataFrame:
     """(_key, further columns of codes, n_tokens, n_known, base_score, score). Tokens that stand beside a word outside the head wait for its class."""
     spark = codes.sparkSession
-    got = head_words(lexicon).select("word", "cls").toArrow()
-    cls_of = dict(zip(got.column("word").to_pylist(), got.column("cls").to_pylist(), strict=True))
-    classes = np.array([0, *(cls_of[w] for w in head.words)], np.int64)
     count = np.concatenate(([model.n_ends], head.counts))
     shared = spark.sparkContext.broadcast((classes, model.ending_classes, model.emission(count, classes), model.base(count), model.transition))
     kept = [f for f in codes.schema.fields if f.name not in ("codes", "rest")]
@@ -511,7 +539,7 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     counts = written(word_counts(docs.where(~held_out(7, 2))), "lm-words")
     units, head = choose_units(counts), head_of(counts)
     codes = encode(docs, head, units, "doc_id", "text", held_out(7, 2).alias("held_out"))
-    model, lexicon = fit(codes.where(~F.col("held_out")), counts, head, units)
+    model, lexicon, classes = fit(codes.where(~F.col("held_out")), counts, head, units)
     drop_written(counts)
-    out = score_codes(codes, model, head, lexicon)
+    out = score_codes(codes, model, head, classes, lexicon)
     return out.select(F.col("_key").alias("doc_id"), "held_out", "n_tokens", "n_known", F.lit(model.n_tokens).cast("long").alias("train_tokens"), "base_score", "score")
