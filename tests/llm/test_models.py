@@ -138,6 +138,53 @@ def test_exchange_raises_the_likelihood():
     assert likelihood(at) >= likelihood(group) - 1e-6
 
 
+def test_best_class_against_whole_likelihoods():
+    """The class chosen is nearly the best by the likelihood of the whole table; gains leave out only that both sides of a word may meet in one cell."""
+    rng, k = np.random.default_rng(5), 5
+    table = rng.integers(20, 60, (k, k))
+    f = lambda x: (x * np.log(np.maximum(x, 1))).sum()
+    likelihood = lambda t: f(t) - f(t.sum(axis=0)) - f(t.sum(axis=1))
+    start, ctx, n, own, want = [], [], [], [], []
+    for _ in range(40):
+        at = int(rng.integers(1, k))
+        left, right = (np.where(np.arange(k) == at, 0, rng.integers(0, 4, k)) for _ in range(2))
+        left[0] += max(0, right.sum() - left.sum())
+        right[0] += max(0, left.sum() - right.sum())
+        if not left.any():
+            continue
+
+        def moved(to, at=at, left=left, right=right):
+            t = table.copy()
+            t[:, at] -= left
+            t[at] -= right
+            t[:, to] += left
+            t[to] += right
+            return t
+
+        start.append(len(ctx))
+        beside = np.concatenate((left, right))
+        ctx += np.flatnonzero(beside).tolist()
+        n += beside[beside > 0].tolist()
+        own.append(at)
+        want.append(moved)
+    got = class_lm.best_class(np.array(start), np.array(ctx), np.array(n), np.array(own), table)
+    for to, at, moved in zip(got, own, want, strict=True):
+        assert to > 0 and likelihood(moved(to)) >= max(likelihood(moved(c)) for c in range(1, k)) - 2
+        assert likelihood(moved(to)) >= likelihood(table) - 2
+
+
+def test_keys_stay_whole(monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(class_lm, "KEYED", 4)
+    rows = [(k, c, k + c) for k in range(5) for c in range(k * 2 + 1)]
+    batches = [pa.RecordBatch.from_pylist([dict(zip("kcn", r, strict=True)) for r in rows[i : i + 3]]) for i in range(0, len(rows), 3)]
+    got = [(k, c, v) for keys, first, ctx, n in class_lm.whole_keys(iter(batches)) for i, k in enumerate(keys.to_pylist()) for c, v in list(zip(ctx, n, strict=True))[first[i] : [*first[1:], len(ctx)][i]]]
+    assert got == rows
+    seen = [k for keys, *_ in class_lm.whole_keys(iter(batches)) for k in keys.to_pylist()]
+    assert seen == list(range(5)) and list(class_lm.whole_keys(iter([]))) == []
+
+
 def test_language_model_on_awkward_rows(awkward, nothing):
     model, counts = class_lm.train(awkward)
     got = class_lm.score(awkward, model, counts).collect()
