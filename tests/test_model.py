@@ -98,3 +98,17 @@ def test_derived_graphs_are_sound(spark, tiny, name):
 
 def test_fraction_is_exact():
     assert Fraction(2, 6) == Fraction(1, 3)
+
+
+def test_joins_of_derived_graphs_are_not_broadcast_by_estimate(spark, tiny, same):
+    """Estimates don't see the rows of explode(): at 60 times sf0.1 they sent nine million edges through the driver."""
+    from graphcarve.queries import ORACLE_SQL, QUERIES
+
+    planned, measured = "spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold"
+    spark.conf.set(planned, "10485760")
+    spark.conf.unset(measured)
+    for name in ("affinity_common", "clustering", "cross_messages", "kl_gain"):
+        df = QUERIES[f"{name}_customer_ring"](spark, tiny)
+        assert "BroadcastHashJoin" not in df._jdf.queryExecution().executedPlan().toString()
+        same(df, tiny, ORACLE_SQL[f"{name}_customer_ring"])
+    assert (spark.conf.get(planned), spark.conf.get(measured)) == ("-1", "10485760")
