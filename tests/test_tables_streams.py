@@ -209,3 +209,23 @@ def test_some_queries_match_sql(spark, tiny, same, name):
         same(df, tiny, ORACLE_SQL[name])
     else:
         assert df.count()
+
+
+def test_nearest_vectors_meet_in_chunks_and_keep_ties(spark, duck, same, tmp_path):
+    """Seven hundred copies of one vector, more than a chunk of them: ties go to the least ids, as in SQL; rows go from chunk to chunk as matrices, not pair by pair."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    from graphcarve.graph.derive import CHUNK, nearest_in
+    from graphcarve.queries import ORACLE_SQL, QUERIES
+
+    x = np.random.default_rng(3).standard_normal((2 * CHUNK + 76, 8)).astype(np.float32)
+    x[300:1000] = x[300]
+    pq.write_table(pa.table({"vec_id": np.arange(len(x)), "embedding": list(x)}), tmp_path / "embeddings.parquet")
+    df = QUERIES["derive_vector_knn"](spark, str(tmp_path))
+    same(df, str(tmp_path), ORACLE_SQL["derive_vector_knn"])
+    a = (np.arange(4), np.array([2, 2, -1, 2]), np.array([[1.0, 0.0], [1.0, 0.0], [0.0, 0.0], [0.5, 0.0]]))
+    u, v, c, known = nearest_in(a, a, 2)
+    near = {int(i): [(int(q), ok) for p, q, ok in sorted(zip(u, v, known, strict=True), key=lambda r: (r[0], not r[2])) if p == i] for i in set(u.tolist())}
+    assert near[0][:2] == [(1, True), (3, True)] and near[3][:2] == [(0, True), (1, True)] and near[2][:2] == [(0, False), (1, False)]
