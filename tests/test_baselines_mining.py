@@ -192,3 +192,22 @@ def test_swaps_are_made_above_five_thousand_vertices():
     part[1000], part[4000] = 1, 0
     got = refine(top, part, 2, 0.0)
     assert got[1000] == got[999] and got[4000] == got[4001] and (np.bincount(got) == n // 2).all()
+
+
+def test_swaps_of_a_graph_beyond_one_machine(spark, tiny):
+    """With a bound of ten vertices the graph is refined by joins: the cut falls, parts stay within their bound, no vertex is lost."""
+    from graphcarve.baselines.refine import kl_refine
+    from graphcarve.baselines.simple import hash_partition
+    from graphcarve.graph.derive import customer_ring
+    from graphcarve.graph.model import Graph
+    from graphcarve.measures.balance import balance, check_partition
+    from graphcarve.measures.cut import cut
+    from graphcarve.session import cut_lineage
+
+    g = customer_ring(spark, tiny)
+    g = Graph(cut_lineage(g.vertices, "v"), cut_lineage(g.edges, "e"))
+    before = cut_lineage(hash_partition(g.vertices, 3), "hash")
+    after = kl_refine(g, before, 3, most=10)
+    assert cut(g, after).first()["fraction"] < 0.8 * cut(g, before).first()["fraction"]
+    assert set(check_partition(g, after, 3).first()) == {0}
+    assert balance(g, after, 3).first()["most"] <= max(balance(g, before, 3).first()["most"], -(-balance(g, before, 3).first()["total"] // 3), 1.01 * balance(g, before, 3).first()["total"] / 3)
