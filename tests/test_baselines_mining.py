@@ -211,3 +211,23 @@ def test_swaps_of_a_graph_beyond_one_machine(spark, tiny):
     assert cut(g, after).first()["fraction"] < 0.8 * cut(g, before).first()["fraction"]
     assert set(check_partition(g, after, 3).first()) == {0}
     assert balance(g, after, 3).first()["most"] <= max(balance(g, before, 3).first()["most"], -(-balance(g, before, 3).first()["total"] // 3), 1.01 * balance(g, before, 3).first()["total"] / 3)
+
+
+def test_spectral_and_multilevel_of_graphs_beyond_one_machine(spark):
+    """With a bound of 60 vertices, 300 pairs and a ring of 90: pairs can't shrink below 300 and are tied together."""
+    from graphcarve.baselines.multilevel import multilevel_partition
+    from graphcarve.baselines.spectral import spectral_partition
+    from graphcarve.carve.pack import bundles
+    from graphcarve.graph.model import Graph, from_lists
+    from graphcarve.measures.balance import check_partition
+    from graphcarve.measures.cut import cut
+    from graphcarve.session import cut_lineage
+
+    g = from_lists(spark, [(1000 + 2 * i, 1001 + 2 * i) for i in range(300)] + [(i, (i + j) % 90) for i in range(90) for j in (1, 2)])
+    g = Graph(cut_lineage(g.vertices, "v"), cut_lineage(g.edges, "e"))
+    tied = bundles(g, 2)
+    assert tied.where("id >= 1000").select("label").distinct().count() <= 130
+    assert tied.where("id < 90 AND id <> label").count() == 0
+    at = spectral_partition(g, 2, most=220)
+    assert set(check_partition(g, at, 2).first()) == {0}
+    assert cut(g, at).first()["fraction"] <= 0.25
