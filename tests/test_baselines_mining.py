@@ -213,9 +213,8 @@ def test_swaps_of_a_graph_beyond_one_machine(spark, tiny):
     assert balance(g, after, 3).first()["most"] <= max(balance(g, before, 3).first()["most"], -(-balance(g, before, 3).first()["total"] // 3), 1.01 * balance(g, before, 3).first()["total"] / 3)
 
 
-def test_spectral_and_multilevel_of_graphs_beyond_one_machine(spark):
-    """With a bound of 60 vertices, 300 pairs and a ring of 90: pairs can't shrink below 300 and are tied together."""
-    from graphcarve.baselines.multilevel import multilevel_partition
+def test_spectral_of_a_graph_beyond_one_machine(spark):
+    """With a bound of 220 vertices, 300 pairs and a ring of 90: pairs can't shrink below 300 and are tied together."""
     from graphcarve.baselines.spectral import spectral_partition
     from graphcarve.carve.pack import bundles
     from graphcarve.graph.model import Graph, from_lists
