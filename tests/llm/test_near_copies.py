@@ -53,6 +53,58 @@ def test_a_large_group_of_near_copies_is_one(spark):
     assert sorted(r["doc_id"] for r in got.collect()) == [0, *range(1000, 1050)]
 
 
+def near_pairs(n):
+    """n pairs of texts at 0.82, all made from one text, so that texts of two pairs are at about 0.66 and share many segment values."""
+    draw = np.random.default_rng(11)
+    base = [f"w{i}" for i in draw.integers(0, 5000, 300)]
+    out = []
+    for i in range(n):
+        at = draw.permutation(59)[:9] * 5 + 2
+        for side in (0, 1):
+            ws = list(base)
+            for j, word in enumerate(at):
+                if j < 3:
+                    ws[word] = f"both{i}-{j}"
+                elif j % 2 == side:
+                    ws[word] = f"own{i}-{side}-{j}"
+            out.append(" ".join(ws))
+    return out
+
+
+def test_partners_in_crowded_values_are_found(spark):
+    texts = near_pairs(200)
+    group = brute_groups(texts)
+    assert len(set(group)) == 200
+    got = near_copies.dedup(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    assert sorted(r["doc_id"] for r in got.collect()) == sorted(set(group))
+
+
+def test_links_of_blocks_against_all_pairs(spark, monkeypatch):
+    """Clusters of several blocks: the same groups as all pairs, and no more links than they take."""
+    monkeypatch.setattr(near_copies, "BLOCK_BYTES", 100_000)
+    monkeypatch.setattr(near_copies, "COLUMNS", 64)
+    texts = near_pairs(50) + [" ".join(f"x{i}" for i in range(40 + j)) for j in range(40)]
+    sets = near_copies.shingle_sets(spark.createDataFrame(list(enumerate(texts)), "_row long, _text string"))
+    clusters = spark.createDataFrame([(i, 0) for i in range(len(texts))], "node long, root long")
+    got = [(r["a"], r["b"]) for r in near_copies.cluster_links(clusters, sets).collect()]
+    assert grouped(range(len(texts)), got) == brute_groups(texts)
+    for a, b in got:
+        assert near_copies.similarity(near_copies.shingles(texts[a]), near_copies.shingles(texts[b])) >= 0.8
+
+
+def test_values_of_a_run_meet_across_batches(spark, monkeypatch):
+    monkeypatch.setattr(near_copies, "RUN", 1)
+    keys = [(k, 0, 100 * k + i) for k, n in ((1, 3), (2, 9), (3, 1), (4, 4), (5, 700)) for i in range(n)]
+    frame = spark.createDataFrame(keys, "key long, check long, row long")
+    got = {(r["a"], r["b"], r["hot"]) for r in near_copies.met(frame.coalesce(1), 4).collect()}
+    want = {(100 * k + i, 100 * k + j, False) for k, n in ((1, 3), (4, 4)) for j in range(n) for i in range(j)}
+    assert {g for g in got if not g[2]} == want
+    for k, n in ((2, 9), (5, 700)):
+        members = [100 * k + i for i in range(n)]
+        crowd = {m for a, b, hot in got if hot for m in (a, b)}
+        assert set(members) <= crowd and len(set(grouped(members, [(a, b) for a, b, hot in got if hot and a in members]))) == 1
+
+
 def test_awkward_rows(awkward, nothing):
     kept = near_copies.dedup(awkward)
     assert kept.columns == awkward.columns
