@@ -12,7 +12,7 @@ from __future__ import annotations
 
 from fractions import Fraction
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from graphcarve.llm.common import documents, tune, words, written
@@ -23,6 +23,8 @@ MOST_EPOCHS = 3
 RANGE_ROWS = 2_000
 #: Sources are a property of the corpus's making, not of its size; their totals, one row each, are weighed on the driver.
 MOST_SOURCES = 1_000_000
+#: Of these at most, each with one cut, a join is a broadcast.
+FEW_SOURCES = 100_000
 SEED = "mix-1"
 
 
@@ -51,11 +53,14 @@ def budgets(spark: SparkSession, sized: DataFrame) -> DataFrame:
     return spark.createDataFrame(out, "source string, source_size long, target double, budget long, ranges long")
 
 
+def random_key(of: Column) -> Column:
+    """60 random bits; the id and the size settle ties, so that reruns agree."""
+    return F.conv(F.substring(F.md5(F.concat_ws("/", F.lit(SEED), of.cast("string"))), 1, 15), 16, 10).cast("long")
+
+
 def taken(sized: DataFrame, plan: DataFrame) -> DataFrame:
     """sized (source, _id, size, ...) with source_size, target and taken."""
-    # 60 random bits; the id and the size settle ties, so that reruns agree.
-    key = F.conv(F.substring(F.md5(F.concat_ws("/", F.lit(SEED), F.col("_id").cast("string"))), 1, 15), 16, 10).cast("long")
-    keyed = sized.withColumn("_key", key)
+    keyed = sized.withColumn("_key", random_key(F.col("_id")))
     plan = plan.withColumnRenamed("source", "_source")
     at = keyed.join(plan, keyed.source.eqNullSafe(plan._source)).drop("_source")
     # key * ranges div 2^60, without overflow: the upper 30 bits of the key decide
@@ -83,24 +88,40 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     return out.select(F.col("_id").alias(key), "size", "source", "source_size", "target", "taken")
 
 
+def cuts(sized: DataFrame, plan: DataFrame) -> DataFrame:
+    """(_source, cut, left, epochs): where a source's last epoch ends. Rows before cut (_key, _id, size) are in it, rows behind aren't, and those that equal it share `left` words."""
+    epochs = F.expr("CASE WHEN source_size > 0 THEN budget div source_size ELSE 0 END")
+    at = taken(sized, plan).where("size > 0").withColumn("epochs", epochs)
+    # equal rows count together, or one of them that is taken whole would lie behind the cut
+    alike = at.groupBy("source", "_key", "_id", "size").agg(F.first("epochs").alias("epochs"), F.count("*").alias("n"), F.sum(F.expr("taken - epochs * size")).alias("left"))
+    first = F.min(F.struct(F.struct("_key", "_id", "size").alias("cut"), "left", "epochs")).alias("at")
+    return alike.where(F.col("left") < F.col("n") * F.col("size")).groupBy(F.col("source").alias("_source")).agg(first).select("_source", "at.cut", "at.left", "at.epochs")
+
+
 def emit(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
     """The mix itself: a row for each epoch in which a document is taken, with its own columns. The one document at a source's cut is shortened to the words that
-    are left of the budget; a document without words is taken in no epoch."""
+    are left of the budget; a document without words is taken in no epoch. Only sizes are sorted: documents meet their source's cut where they lie."""
     own = docs.columns
-    numbered = written(docs.select(F.monotonically_increasing_id().alias("_row"), F.struct(*[docs[c] for c in own]).alias("_doc")), "mixing-rows")
-    narrow = numbered.select(
-        "_row",
-        F.col("_doc")[key].alias("_id"),
-        F.col("_doc")[source].cast("string").alias("source"),
-        F.size(words(F.col("_doc")[text])).cast("long").alias("size"),
+    narrow = written(sized(docs, key, text, source), "mixing-sizes")
+    ends = written(cuts(narrow, budgets(docs.sparkSession, narrow)), "mixing-cuts")
+    ends = F.broadcast(ends) if ends.count() <= FEW_SOURCES else ends
+    doc = docs.select(F.struct(*[docs[c] for c in own]).alias("_doc"))
+    at = doc.join(ends, F.col("_doc")[source].cast("string").eqNullSafe(F.col("_source"))).withColumn("_key", random_key(F.col("_doc")[key]))
+    n_words = F.size(words(F.col("_doc")[text])).cast("long")
+    here = F.struct("_key", F.col("_doc")[key].alias("_id"), n_words.alias("size"))
+    side = lambda below, same, above: F.when(F.col("_key") < F.col("cut._key"), below).when(F.col("_key") > F.col("cut._key"), above).otherwise(
+        F.when(here < F.col("cut"), below).when(here > F.col("cut"), above).otherwise(same)
     )
-    narrow = written(narrow, "mixing-sizes")
-    plan = taken(narrow, budgets(docs.sparkSession, narrow)).where("taken > 0").select("_row", "size", "taken")
-    copies = F.sequence(F.lit(0), F.expr("CAST((taken - 1) div size AS INT)"))
-    rows = numbered.join(plan, "_row").withColumn("_copy", F.explode(copies))
-    n = F.least(F.col("size"), F.col("taken") - F.col("_copy") * F.col("size")).cast("int")
-    cut = F.when(n == F.col("size"), F.col("_doc")[text]).otherwise(F.array_join(F.slice(words(F.col("_doc")[text]), 1, n), " "))
-    return rows.select(*[cut.alias(c) if c == text else F.col("_doc")[c].alias(c) for c in own])
+    times = at.where(F.col("_doc")[text].rlike(r"[^\x20\x09-\x0D]")).withColumn("_times", side(F.col("epochs") + 1, F.lit(-1).cast("long"), F.col("epochs")))
+    whole = times.where("_times > 0").select("_doc", F.explode(F.sequence(F.lit(1).cast("long"), "_times"))).select("_doc.*")
+    place = F.row_number().over(Window.partitionBy("_source").orderBy(F.md5(F.col("_doc")[text].cast("binary")))) - 1
+    size = F.col("cut.size")
+    last = F.greatest(F.lit(0), F.least(size, F.col("left") - place * size))
+    shared = times.where("_times = -1").withColumn("_taken", F.col("epochs") * size + last).where("_taken > 0")
+    rows = shared.withColumn("_copy", F.explode(F.sequence(F.lit(0).cast("long"), F.expr("(_taken - 1) div cut.size"))))
+    n = F.least(size, F.col("_taken") - F.col("_copy") * size).cast("int")
+    cut = F.when(n == size, F.col("_doc")[text]).otherwise(F.array_join(F.slice(words(F.col("_doc")[text]), 1, n), " "))
+    return whole.unionByName(rows.select(*[cut.alias(c) if c == text else F.col("_doc")[c].alias(c) for c in own]))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -368,3 +368,20 @@ def test_mixing_ranges(spark, docs, monkeypatch):
     a = {(r["doc_id"], r["taken"]) for r in mixing.mix(docs).collect()}
     monkeypatch.setattr(mixing, "RANGE_ROWS", 7)
     assert {(r["doc_id"], r["taken"]) for r in mixing.mix(docs).collect()} == a
+
+
+def test_mixing_leaves_documents_where_they_lie(spark, docs, monkeypatch):
+    """The mix holds what mix() takes, also of rows that repeat id and size, and no table of texts is written for it."""
+    from pyspark.sql import functions as F
+
+    again = docs.limit(60).withColumn("doc_id", F.lit(7).cast(docs.schema["doc_id"].dataType))
+    same = spark.range(400).select(F.lit(5).cast("long").alias("doc_id"), F.concat(F.lit("one two three "), F.col("id")).alias("text"), F.lit("en").alias("lang"), F.lit("alike").alias("source"), F.lit(9).cast("long").alias("n_chars"))
+    both = docs.unionByName(again).unionByName(same.select(*[F.col(c).cast(docs.schema[c].dataType) for c in docs.columns]))
+    written = []
+    held = mixing.written
+    monkeypatch.setattr(mixing, "written", lambda df, name: (written.append(df.columns), held(df, name))[1])
+    got = mixing.emit(both)
+    assert got.columns == both.columns and not any("text" in c or "_doc" in c for c in written)
+    mine = {(r["doc_id"], r["source"]): r["n"] for r in got.groupBy("doc_id", "source").agg(F.sum(F.size(mixing.words("text"))).alias("n")).collect()}
+    plan = mixing.mix(both).groupBy("doc_id", "source").agg(F.sum("taken").alias("n")).where("n > 0")
+    assert mine == {(r["doc_id"], r["source"]): r["n"] for r in plan.collect()}
