@@ -230,3 +230,20 @@ def test_spectral_of_a_graph_beyond_one_machine(spark):
     at = spectral_partition(g, 2, most=220)
     assert set(check_partition(g, at, 2).first()) == {0}
     assert cut(g, at).first()["fraction"] <= 0.25
+
+
+def test_triangles_keep_one_row_an_edge(spark):
+    """Two hubs with 200 common neighbours: wedges would be some 20,000 rows."""
+    from itertools import combinations
+
+    from graphcarve.graph.model import from_lists
+    from graphcarve.mining.triangles import closed, triangle_count, triangles
+
+    edges = [(0, 1)] + [(h, i) for h in (0, 1) for i in range(2, 202)] + [(i, i + 1) for i in range(2, 30)]
+    near = {frozenset(e) for e in edges}
+    want = {frozenset((a, b, c)) for a, b in edges for c in range(202) if frozenset((a, c)) in near and frozenset((b, c)) in near}
+    g = from_lists(spark, edges)
+    got = [frozenset((r["a"], r["b"], r["c"])) for r in triangles(g).collect()]
+    assert set(got) == want and len(got) == len(want) == triangle_count(g).first()["triangles"]
+    assert closed(g).count() <= len(edges)
+    assert triangle_count(from_lists(spark, [(0, 1)])).first()["triangles"] == 0
