@@ -247,3 +247,16 @@ def test_triangles_keep_one_row_an_edge(spark):
     assert set(got) == want and len(got) == len(want) == triangle_count(g).first()["triangles"]
     assert closed(g).count() <= len(edges)
     assert triangle_count(from_lists(spark, [(0, 1)])).first()["triangles"] == 0
+
+
+def test_ranks_are_not_broadcast(spark):
+    from graphcarve.mining.pagerank import subset_of_keys
+
+    names = ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold")
+    before = [spark.conf.get(n, None) for n in names]
+    with subset_of_keys(spark):
+        left = spark.range(100).repartition(4, "id")
+        both = left.join(spark.range(50), "id")
+        both.collect()
+        assert "BroadcastHashJoin" not in both._jdf.queryExecution().executedPlan().toString()
+    assert [spark.conf.get(n, None) for n in names] == before
