@@ -5,6 +5,7 @@ from dataclasses import replace
 import numpy as np
 import pytest
 
+from graphcarve.baselines.multilevel import multilevel_partition
 from graphcarve.coarsen import arrays, hierarchy
 from graphcarve.coarsen.contract import capped, contract
 from graphcarve.coarsen.hierarchy import build_hierarchy
@@ -77,3 +78,10 @@ def test_a_star_coarsens_to_the_threshold(spark):
     """Communities of a star are over the cap and a matching takes one edge of it."""
     g = model.from_lists(spark, [(0, i) for i in range(1, 2001)])
     assert build_hierarchy(g, 4).levels[-1].vertices <= 200
+
+
+def test_multilevel_of_a_star_fits_the_bound(spark):
+    """Of a connected graph that a matching hardly shrinks; the top used to stay above the bound."""
+    g = model.from_lists(spark, [(0, i) for i in range(1, 61)])
+    at = multilevel_partition(g, 2, stop_at=30, most=40).collect()
+    assert len(at) == 61 and {r["part"] for r in at} == {0, 1}
