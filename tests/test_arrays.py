@@ -80,8 +80,10 @@ def test_a_star_coarsens_to_the_threshold(spark):
     assert build_hierarchy(g, 4).levels[-1].vertices <= 200
 
 
-def test_multilevel_of_a_star_fits_the_bound(spark):
-    """Of a connected graph that a matching hardly shrinks; the top used to stay above the bound."""
+@pytest.mark.parametrize("edges", [0, 1000])
+def test_multilevel_of_a_star_fits_the_bound(spark, monkeypatch, edges):
+    """Of a connected graph that a matching hardly shrinks; the top used to stay above the bound. By joins and as arrays."""
     g = model.from_lists(spark, [(0, i) for i in range(1, 61)])
+    monkeypatch.setattr(arrays, "MOST_LEVEL_EDGES", edges)
     at = multilevel_partition(g, 2, stop_at=30, most=40).collect()
     assert len(at) == 61 and {r["part"] for r in at} == {0, 1}
