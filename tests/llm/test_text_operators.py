@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 from fractions import Fraction
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -242,6 +243,34 @@ def test_bpe_decodes_ids_and_not_texts(reference):
     assert coded(coder, word)[1] == b"?"
 
 
+def test_bpe_steps_sort_nothing(reference):
+    """Rows come in order and are checked instead of sorted; rows out of order are contracted all the same."""
+    coder = byte_bpe.Coder(reference[0], byte_bpe.default_pattern())
+    words = ["strawberries", "Zürich", "xqzzk", "unbelievable"]
+    coder._start(pa.array([w.encode() for w in words], pa.binary()))
+    plan = coder.db.sql("EXPLAIN " + byte_bpe.CONTRACT).fetchall()[0][1]
+    assert "Streaming Window" in plan and "ORDER BY" not in plan
+    want = coder._contracted().sort_by("pos")
+    assert coder._report(want).column("shown").to_pylist() == [" ".join(map(str, reference[1].encode_ordinary(w))) for w in words]
+    coder.db.register("start", pa.table(coder.db.sql("SELECT * FROM start ORDER BY hash(pos)").to_arrow_table()))
+    with pytest.raises(duckdb.Error, match=byte_bpe.OUT_OF_ORDER):
+        coder.db.sql(byte_bpe.CONTRACT).to_arrow_table()
+    assert coder._contracted().sort_by("pos").equals(want)
+
+
+def test_bpe_remembers_columns_of_bounded_size(reference, monkeypatch):
+    """Pieces are columns, a few bytes each, in two generations that never hold more than their bounds."""
+    monkeypatch.setattr(byte_bpe, "YOUNG", 50)
+    monkeypatch.setattr(byte_bpe, "OLD", 20)
+    coder = byte_bpe.Coder(reference[0], byte_bpe.default_pattern())
+    for start in (0, 30, 10, 60, 0, 200):
+        text = " ".join(f"wörd{chr(97 + i % 26)}q{chr(97 + i // 26)}x" for i in range(start, start + 45))
+        ids, back = coded(coder, text)
+        assert ids == reference[1].encode_ordinary(text) and back.decode() == text
+        assert isinstance(coder.young, pa.Table) and 0 < len(coder.young) <= 50 and len(coder.old) <= 20
+        assert coder.young.nbytes < 100 * len(coder.young)
+
+
 def test_bpe_on_documents(spark, docs, reference):
     rows = docs.select("doc_id", "text").collect()
     got = rows_by_id(byte_bpe.digests(docs))
