@@ -110,3 +110,24 @@ def test_moves_look_at_the_border_only(ring):
     finally:
         type(top).neighbours = neighbours
     assert 0 < len(looked) < len(top)
+
+
+def test_every_level_is_refined_whatever_its_size(spark, ring, monkeypatch):
+    seen, whole = [], multilevel.refine
+    monkeypatch.setattr(multilevel, "MOST_VERTICES", 100)
+    monkeypatch.setattr(multilevel, "refine", lambda top, *rest: seen.append(len(top)) or whole(top, *rest))
+    multilevel.multilevel_partition(ring, 3, stop_at=60)
+    assert max(seen) == 200
+
+
+def test_cells_are_refined_alike_as_arrays_and_by_joins(ring, monkeypatch):
+    """Passes over cells go on where rounds of swaps have ended, and leave nothing that another pass would mend."""
+    at = cut_lineage(hash_partition(ring.vertices, 3), "at")
+    got = parts_of(refine.kl_refine(ring, at, 3, passes=20, most=40))
+    top = to_csr(ring)
+    part = np.array([got[i] for i in top.ids.tolist()])
+    assert got != parts_of(refine.refine_relational(ring, at, 3))
+    assert refine.refine(top, part, 3, 0.01, 1, 40).tolist() == part.tolist()
+    two = parts_of(refine.kl_refine(ring, at, 3, passes=2, most=100))
+    monkeypatch.setattr(arrays, "MOST_LEVEL_EDGES", 0)
+    assert parts_of(refine.kl_refine(ring, at, 3, passes=2, most=100)) == two
