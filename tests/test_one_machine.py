@@ -131,3 +131,11 @@ def test_cells_are_refined_alike_as_arrays_and_by_joins(ring, monkeypatch):
     two = parts_of(refine.kl_refine(ring, at, 3, passes=2, most=100))
     monkeypatch.setattr(arrays, "MOST_LEVEL_EDGES", 0)
     assert parts_of(refine.kl_refine(ring, at, 3, passes=2, most=100)) == two
+
+
+def test_swaps_do_not_depend_on_how_many_candidates_are_kept_sorted(ring, monkeypatch):
+    top = to_csr(ring)
+    start = np.random.default_rng(3).integers(0, 3, len(top))
+    want = refine.refine(top, start, 3, 0.02)
+    monkeypatch.setattr(refine, "HELD", refine.LOOK)
+    assert refine.refine(top, start, 3, 0.02).tolist() == want.tolist() != start.tolist()
